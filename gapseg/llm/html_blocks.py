@@ -37,7 +37,6 @@ TOKEN = re.compile(
 )
 ATTRIBUTE = re.compile(r"""\b(class|id|role)\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s"'>]+))""", re.I)
 PATH_DIM, WORD_DIM, SHAPE_DIM, HIDDEN = 160, 32, 6, 16
-SPACE = re.compile(r"\s+")
 
 
 def blocks(page: str | None) -> list[tuple[tuple[str, ...], str, int]]:
@@ -51,7 +50,8 @@ def blocks(page: str | None) -> list[tuple[tuple[str, ...], str, int]]:
     def close():
         nonlocal linked
         if parts:
-            text = SPACE.sub(" ", entities.unescape("".join(parts))).strip()
+            text = "".join(parts)
+            text = " ".join((entities.unescape(text) if "&" in text else text).split())
             if text:
                 out.append((tuple(s for _, s in stack), text, linked))
             parts.clear()
@@ -112,33 +112,40 @@ def shape(text: str, linked: int, words: int) -> list[float]:
     return [min(1.0, n / 400), min(1.0, n / 60), min(1.0, linked / max(1, n)), min(1.0, stops / 4), float(words < 4), 1.0]
 
 
+class WordBuckets(dict):
+    def __missing__(self, word: str) -> int:
+        self[word] = n = bucket(word, WORD_DIM)
+        return n
+
+
 class Features:
     """Dense rows of blocks; paths are remembered, up to a bound."""
 
     def __init__(self, most: int = 20_000):
-        self.most, self.paths, self.words = most, {}, {}
+        self.most, self.paths, self.words = most, {}, WordBuckets()
 
     def __call__(self, page: list[tuple[tuple[str, ...], str, int]]) -> np.ndarray:
         x = np.zeros((len(page), PATH_DIM + WORD_DIM + SHAPE_DIM), dtype=np.float32)
+        if len(self.paths) >= self.most:
+            self.paths.clear()
+        if len(self.words) >= 10 * self.most:
+            self.words.clear()
+        hashed: list[int] = []
+        sizes, shapes = [], []
         for row, (path, text, linked) in zip(x, page):
             ids = self.paths.get(path)
             if ids is None:
-                if len(self.paths) >= self.most:
-                    self.paths.clear()
                 ids = self.paths[path] = path_ids(path)
             row[ids] = 1
-            words, known = text.lower().split(), self.words
-            if len(known) > 10 * self.most:
-                known.clear()
-            hashed = []
-            for w in words:
-                h = known.get(w)
-                if h is None:
-                    h = known[w] = bucket(w, WORD_DIM)
-                hashed.append(h)
-            if hashed:
-                row[PATH_DIM : PATH_DIM + WORD_DIM] = np.bincount(hashed, minlength=WORD_DIM) / len(hashed)
-            row[PATH_DIM + WORD_DIM :] = shape(text, linked, len(words))
+            words = text.lower().split()
+            hashed.extend(map(self.words.__getitem__, words))
+            sizes.append(len(words))
+            shapes.append(shape(text, linked, len(words)))
+        if page:
+            cells = np.repeat(np.arange(len(page)) * WORD_DIM, sizes) + np.array(hashed, dtype=np.int64)
+            bags = np.bincount(cells, minlength=len(page) * WORD_DIM).reshape(len(page), WORD_DIM)
+            x[:, PATH_DIM : PATH_DIM + WORD_DIM] = bags / np.maximum(1, np.array(sizes))[:, None]
+            x[:, PATH_DIM + WORD_DIM :] = shapes
         return x
 
 
