@@ -6,8 +6,14 @@ import importlib
 
 # Module and function of each query; read on first use so that one query's imports do not load the others.
 HOMES = {
+    "op1_mcd_outliers": "robust_outliers",
+    "op3_hilbert_shards": "hilbert",
     "op4_simhash_mih": "simhash_dedup",
     "op5_kk_packing": "packing",
+    "op6_trie_tokens": "trie_tokens",
+    "op7_secret_markov": "secret_scan",
+    "op8_fuzzy_lines": "fuzzy_lines",
+    "op10_bilstm_html": "html_blocks",
 }
 
 
