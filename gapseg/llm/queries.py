@@ -13,6 +13,7 @@ HOMES = {
     "op6_trie_tokens": "trie_tokens",
     "op7_secret_markov": "secret_scan",
     "op8_fuzzy_lines": "fuzzy_lines",
+    "op9_lsa_leaks": "lsa_decontam",
     "op10_bilstm_html": "html_blocks",
 }
 
