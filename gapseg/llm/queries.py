@@ -7,6 +7,7 @@ import importlib
 # Module and function of each query; read on first use so that one query's imports do not load the others.
 HOMES = {
     "op1_mcd_outliers": "robust_outliers",
+    "op2_katz_bigram": "katz",
     "op3_hilbert_shards": "hilbert",
     "op4_simhash_mih": "simhash_dedup",
     "op5_kk_packing": "packing",
