@@ -7,8 +7,8 @@ partitions with the widest spread merge, heavy bins against light ones, until on
 the count of sequences rises and the block is dealt again.  Blocks are bounded, so a task's memory is too, and no row is
 shuffled.
 
-Token ids come from the ``tokenizers`` file.  Its pre-tokens are encoded once and remembered; texts outside a set of
-characters whose class is certain are encoded whole by the library.
+Token ids are those of the ``tokenizers`` file.  A pre-token is encoded once, with the file's vocabulary as merge ranks,
+and remembered; texts outside a set of characters whose class is certain are encoded whole by the library.
 
 Defined results: a null or empty text is one end token; repeated rows are packed each; a null ``doc_id`` is carried
 through; an empty table gives no rows.
@@ -17,6 +17,7 @@ through; an empty table gives no rows.
 from __future__ import annotations
 
 import heapq
+import json
 import re
 
 import numpy as np
@@ -31,6 +32,10 @@ LETTERS = "A-Za-zªµºÀ-ÖØ-öø-ſ"
 OTHER = re.compile(f"[^\\x00-\\x1b\\x20-\\x7f{LETTERS}]|<\\|")
 PRETOKEN = re.compile(f"'s|'t|'re|'ve|'m|'ll|'d| ?[{LETTERS}]+| ?[0-9]+| ?[^\\s{LETTERS}0-9]+|\\s+(?!\\S)|\\s+", re.ASCII)
 
+# The printable character that stands for each byte in the vocabulary file.
+BYTES = [*range(33, 127), *range(161, 173), *range(174, 256)]
+UNBYTE = {chr(b): b for b in BYTES} | {chr(256 + i): b for i, b in enumerate(b for b in range(256) if b not in BYTES)}
+
 
 class Encoder:
     """Token ids as little-endian 32-bit bytes; one instance for each worker and file."""
@@ -38,9 +43,15 @@ class Encoder:
     made: dict[str, Encoder] = {}
 
     def __init__(self, path: str, most: int = 400_000):
+        import tiktoken
         from tokenizers import Tokenizer
 
         self.tokenizer, self.cache, self.most = Tokenizer.from_file(path), {}, most
+        # The file's vocabulary as merge ranks, for single pre-tokens: ids are the order of merges there.
+        ranks = {bytes(UNBYTE[c] for c in w): i for w, i in json.loads(self.tokenizer.to_str())["model"]["vocab"].items() if all(c in UNBYTE for c in w)}
+        ranks = {w: i for w, i in ranks.items() if w != b"<|endoftext|>"}
+        self.pieces = tiktoken.Encoding("pretokens", pat_str=r"\n|[^\n]+", mergeable_ranks=ranks, special_tokens={})
+        self.newline = ranks[b"\n"]
 
     @classmethod
     def of(cls, path: str) -> Encoder:
@@ -51,6 +62,18 @@ class Encoder:
     def whole(self, text: str) -> bytes:
         return np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, dtype="<u4").tobytes()
 
+    def learn(self, words: list[str]) -> None:
+        """Remember pre-tokens.  Those without line ends are encoded as one text, a line each: a line end is a pre-token of its own."""
+        plain = [w for w in words if not w.isspace()]
+        ids = np.array(self.pieces.encode_ordinary("\n".join(plain)), dtype="<u4")
+        parts = np.split(ids, np.flatnonzero(ids == self.newline))
+        if plain and len(parts) == len(plain):
+            self.cache[plain[0]] = parts[0].tobytes()
+            self.cache.update((w, p[1:].tobytes()) for w, p in zip(plain[1:], parts[1:]))
+        for w in words:
+            if w not in self.cache:
+                self.cache[w] = self.whole(w)
+
     def many(self, texts: list[str]) -> list[bytes]:
         if len(self.cache) > self.most:
             self.cache.clear()
@@ -58,10 +81,8 @@ class Encoder:
         for t in texts:
             words.append(None if OTHER.search(t) else PRETOKEN.findall(t))
         new = list({w for ws in words if ws for w in ws if w not in cache})
-        for at in range(0, len(new), 4096):
-            part = new[at : at + 4096]
-            for w, e in zip(part, self.tokenizer.encode_batch_fast(part, add_special_tokens=False)):
-                cache[w] = np.array(e.ids, dtype="<u4").tobytes()
+        for at in range(0, len(new), 2048):
+            self.learn(new[at : at + 2048])
         for t, ws in zip(texts, words):
             out.append(self.whole(t) if ws is None else b"".join(map(cache.__getitem__, ws)))
         return out
