@@ -344,7 +344,7 @@ oracle("sentence_projection", f"SELECT {S}, max(n_chars) AS n, max(CASE WHEN gap
 oracle("clean_sentences", "SELECT lang, count(*) AS n, sum(length(line))::BIGINT AS chars FROM al_lines WHERE doc_id IN (SELECT doc_id FROM labels WHERE quality = 1 AND toxic = 0) AND length(line) BETWEEN 20 AND 200 AND line LIKE '%.' AND lang IN ('en', 'de') GROUP BY lang")
 _sp = f"SELECT {S}, gap AS b, {{0}} AS e FROM te_hit WHERE {{1}} = 1"
 oracle("span_diff", f"SELECT lang, count(*) FILTER (WHERE g AND p) AS both, count(*) FILTER (WHERE p IS NULL) AS gold_only, count(*) FILTER (WHERE g IS NULL) AS pred_only FROM (SELECT *, TRUE AS g FROM ({_sp.format('gold_end', 'tag')})) FULL JOIN (SELECT *, TRUE AS p FROM ({_sp.format('pred_end', 'tag3')})) USING ({S}, b, e) GROUP BY lang")
-oracle("span_cover", f"SELECT w.lang, count(*) AS cuts, count(DISTINCT (w.doc_id, w.sent_id, b)) AS words_cut FROM ({_sp.format('gold_end', 'tag')}) w JOIN te_hit f ON f.lang = w.lang AND f.doc_id = w.doc_id AND f.sent_id = w.sent_id AND f.tag = 0 AND f.tag3 = 1 AND b < f.gap AND f.gap < e GROUP BY w.lang")
+oracle("span_cover", f"SELECT w.lang, count(*) AS cuts, count(DISTINCT (w.doc_id, w.sent_id, w.b)) AS words_cut FROM ({_sp.format('gold_end', 'tag')}) w JOIN te_hit f ON f.lang = w.lang AND f.doc_id = w.doc_id AND f.sent_id = w.sent_id AND f.tag = 0 AND f.tag3 = 1 AND w.b < f.gap AND f.gap < w.e GROUP BY w.lang")
 oracle("distinct_ngrams", "SELECT lang, count(*) AS types, sum(total)::BIGINT AS tokens FROM m_tri GROUP BY lang")
 oracle("pass_stats_rollup", "SELECT lang, decided_by, count(*) AS n, count(*) FILTER (WHERE tag2 <> tag) AS errors FROM tagged WHERE gap > 0 GROUP BY ROLLUP (lang, decided_by)")
 oracle("pass_stats_cube", "SELECT lang, decided_by, count(*) AS n, grouping(lang, decided_by)::INTEGER AS level FROM tagged WHERE gap > 0 GROUP BY CUBE (lang, decided_by)")
@@ -360,7 +360,7 @@ oracle("shared_trigrams", "SELECT key FROM m_tri WHERE lang = 'en' INTERSECT SEL
 oracle("private_trigrams", "SELECT key FROM m_tri WHERE lang = 'en' EXCEPT ALL SELECT key FROM m_tri WHERE lang = 'fr'")
 oracle("all_texts_union", "SELECT origin, count(*) AS n, sum(length(text))::BIGINT AS chars FROM (SELECT 'documents' AS origin, text FROM documents UNION ALL SELECT 'conversations', text FROM conversations UNION ALL SELECT 'benchmark', text FROM benchmark) GROUP BY origin")
 oracle("distinct_lines", "SELECT lang, count(*) AS lines FROM (SELECT DISTINCT lang, line FROM al_lines) GROUP BY lang")
-oracle("string_functions", """SELECT item_id, upper(text) AS up, lower(text) AS low, reverse(text) AS rev, length(text)::INTEGER AS n, instr(text, ' ')::INTEGER AS first_blank, text[1:5] AS head, lpad(text[1:3], 6, '*') AS padded, translate(text, 'aeiou', 'AEIOU') AS vowels,
+oracle("string_functions", """SELECT item_id, upper(replace(text, 'ß', 'ss')) AS up, lower(text) AS low, reverse(text) AS rev, length(text)::INTEGER AS n, instr(text, ' ')::INTEGER AS first_blank, text[1:5] AS head, lpad(text[1:3], 6, '*') AS padded, translate(text, 'aeiou', 'AEIOU') AS vowels,
     regexp_extract(text, '([A-Za-z]+)', 1) AS first_word, unicode(text) AS code, levenshtein(text[1:8], text[3:10])::INTEGER AS lev, sha256(text) AS sha FROM benchmark""")
 oracle("array_functions", """SELECT item_id, len(w)::INTEGER AS n, list_sum(list_transform(w, lambda x: length(x)))::INTEGER AS letters, len(list_filter(w, lambda x: length(x) > 5))::INTEGER AS long, list_contains(w, 'the') AS has_the, w[1] AS first,
     array_to_string(w[1:3], '+') AS head, len(list_distinct(w))::INTEGER AS types, coalesce(list_position(w, 'of'), 0)::INTEGER AS of_at FROM (SELECT item_id, string_split(regexp_replace(text, '\\s+', ' ', 'g'), ' ') AS w FROM benchmark)""")
