@@ -78,7 +78,8 @@ def randomised_svd(items: DataFrame, width: int, rank: int, seed: int = 3, power
                 for ids, weights in zip(pdf["ids"], pdf["weights"]):
                     out[ids] += np.outer(weights, weights @ sent.value[ids])
             at = np.flatnonzero(out.any(axis=1))
-            yield pd.DataFrame({"w": at, "v": list(out[at])})
+            if len(at):
+                yield pd.DataFrame({"w": at, "v": list(out[at])})
 
         sums = [F.sum(F.col("v")[i]).alias(f"s{i}") for i in range(q.shape[1])]
         rows = items.select("ids", "weights").mapInPandas(run, "w long, v array<double>").groupBy("w").agg(F.array(*sums).alias("v")).collect()
