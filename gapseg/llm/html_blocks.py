@@ -6,7 +6,7 @@ reads the whole sequence and labels each block as main text or not.  Main blocks
 
 The labeller is trained on pages from a seeded generator that lays out articles, menus, headers, footers, sidebars,
 notices, adverts, forms and reader comments in many ways, with their labels; or on labelled block sequences the caller
-gives.  Training runs once on the driver and its weights (some 150 KB, fixed) travel with the task.
+gives.  Training runs once on the driver and its weights (some 350 KB, fixed) travel with the task.
 
 Defined results: null or empty html gives the empty text; markup cut off anywhere is read as far as it goes; pages of any
 length are read whole, in batches of bounded padded size; null ids and urls are carried along; repeated rows stay.
@@ -36,7 +36,7 @@ TOKEN = re.compile(
     re.S | re.I,
 )
 ATTRIBUTE = re.compile(r"""\b(class|id|role)\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s"'>]+))""", re.I)
-PATH_DIM, WORD_DIM, SHAPE_DIM, HIDDEN = 160, 32, 6, 16
+PATH_DIM, WORD_DIM, SHAPE_DIM, HIDDEN = 512, 32, 6, 16
 
 
 def blocks(page: str | None) -> list[tuple[tuple[str, ...], str, int]]:
@@ -218,7 +218,7 @@ def padded(xs: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
     return x, mask
 
 
-def train(pages: list[tuple[list, list[int]]], rounds: int = 14, seed: int = 5) -> dict[str, np.ndarray]:
+def train(pages: list[tuple[list, list[int]]], rounds: int = 16, seed: int = 5) -> dict[str, np.ndarray]:
     """Weights fitted to labelled block sequences by Adam."""
     rng, features = np.random.default_rng(seed), Features()
     data = [(features(b), np.array(y, np.float32)) for b, y in pages if b]
@@ -239,7 +239,7 @@ def train(pages: list[tuple[list, list[int]]], rounds: int = 14, seed: int = 5)
     return w
 
 
-def made_pages(n: int = 420, seed: int = 11) -> list[tuple[list, list[int]]]:
+def made_pages(n: int = 600, seed: int = 11) -> list[tuple[list, list[int]]]:
     """Labelled pages from a seeded generator; labels travel in a mark that is cut from each block's text."""
     r = random.Random(seed)
     word = lambda: "".join(r.choice("bcdfghklmnprstvw") + r.choice("aeiou") + r.choice(["", "n", "r", "s"]) for _ in range(r.randint(1, 3)))
@@ -286,10 +286,10 @@ def made_pages(n: int = 420, seed: int = 11) -> list[tuple[list, list[int]]]:
 
     def body():
         one = lambda: r.choices([
-            f"<p{noise()}>{yes}{sentences(1, 7)}</p>", f"<p>{yes}{phrase(1, 4)}.</p>", f"<p>{yes}{sentences(1, 4)}", f"<h2>{yes}{phrase(1, 7)}</h2>", f"<h3{noise()}>{yes}{phrase(1, 6)}</h3>", f"<blockquote>{yes}{sentences(1, 3)}</blockquote>", f"<blockquote><p>{yes}{sentences(1, 3)}</p></blockquote>",
+            f"<p{noise()}>{yes}{sentences(1, 7)}</p>", f"<p>{yes}{phrase(1, 4)}.</p>", f"<p>{yes}{phrase(1, 2).capitalize()}</p>", f"<p>{yes}{sentences(1, 4)}", f"<h2>{yes}{phrase(1, 7)}</h2>", f"<h3{noise()}>{yes}{phrase(1, 6)}</h3>", f"<blockquote>{yes}{sentences(1, 3)}</blockquote>", f"<blockquote><p>{yes}{sentences(1, 3)}</p></blockquote>",
             listing(yes, False, r.randint(1, 5)), listing(yes, True, 3), f"<table><tr><td>{yes}{phrase(1, 3)}</td><td>{yes}{phrase(1, 3)}</td></tr></table>", f"<pre>{yes}{sentences(1, 2)}</pre>", f"<div{noise()}>{yes}{sentences(1, 4)}</div>", f"<figure><img src=x><figcaption>{yes}{phrase(3, 9)}</figcaption></figure>",
             f"<p><b>{yes}{sentences(1, 3)}<br><p>{yes}{sentences(1, 4)}</p>", f"{yes}{sentences(1, 3)}<br>{yes}{sentences(1, 2)}",
-        ], [10, 2, 3, 2, 1, 1, 1, 1, 0.5, 1, 1, 1, 0.5, 3, 1])[0]
+        ], [10, 2, 2, 3, 2, 1, 1, 1, 1, 0.5, 1, 1, 1, 0.5, 3, 1])[0]
         parts = [one() for _ in range(r.randint(1, 12))]
         for _ in range(r.choice([0, 0, 0, 1, 2])):
             parts.insert(r.randint(0, len(parts)), boiler(r.choice(["ad", "ad", "share", "side", "form", "notice", "comments"])))
