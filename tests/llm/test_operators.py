@@ -391,7 +391,7 @@ def test_randomised_svd(spark):
 
 @pytest.fixture(scope="module")
 def weights():
-    return html_blocks.train(html_blocks.made_pages(160), rounds=6)
+    return html_blocks.train(html_blocks.made_pages(240), rounds=8)
 
 
 def test_blocks():
