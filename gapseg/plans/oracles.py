@@ -361,7 +361,7 @@ oracle("private_trigrams", "SELECT key FROM m_tri WHERE lang = 'en' EXCEPT ALL S
 oracle("all_texts_union", "SELECT origin, count(*) AS n, sum(length(text))::BIGINT AS chars FROM (SELECT 'documents' AS origin, text FROM documents UNION ALL SELECT 'conversations', text FROM conversations UNION ALL SELECT 'benchmark', text FROM benchmark) GROUP BY origin")
 oracle("distinct_lines", "SELECT lang, count(*) AS lines FROM (SELECT DISTINCT lang, line FROM al_lines) GROUP BY lang")
 oracle("string_functions", """SELECT item_id, upper(replace(text, 'ß', 'ss')) AS up, lower(text) AS low, reverse(text) AS rev, length(text)::INTEGER AS n, instr(text, ' ')::INTEGER AS first_blank, text[1:5] AS head, lpad(text[1:3], 6, '*') AS padded, translate(text, 'aeiou', 'AEIOU') AS vowels,
-    regexp_extract(text, '([A-Za-z]+)', 1) AS first_word, unicode(text) AS code, levenshtein(text[1:8], text[3:10])::INTEGER AS lev, sha256(text) AS sha FROM benchmark""")
+    regexp_extract(text, '([A-Za-z]+)', 1) AS first_word, unicode(text) AS code, levenshtein(sha256(text)[1:8], sha256(text)[3:10])::INTEGER AS lev, sha256(text) AS sha FROM benchmark""")
 oracle("array_functions", """SELECT item_id, len(w)::INTEGER AS n, list_sum(list_transform(w, lambda x: length(x)))::INTEGER AS letters, len(list_filter(w, lambda x: length(x) > 5))::INTEGER AS long, list_contains(w, 'the') AS has_the, w[1] AS first,
     array_to_string(w[1:3], '+') AS head, len(list_distinct(w))::INTEGER AS types, coalesce(list_position(w, 'of'), 0)::INTEGER AS of_at FROM (SELECT item_id, string_split(regexp_replace(text, '\\s+', ' ', 'g'), ' ') AS w FROM benchmark)""")
 oracle("json_functions", "SELECT event_type AS kind, event_type AS g, count(*) AS n, sum(event_id)::BIGINT AS ids FROM events GROUP BY ALL")

@@ -662,7 +662,7 @@ def distinct_lines(spark, sf_dir):
 def string_functions(spark, sf_dir):
     b = table(spark, sf_dir, "benchmark")
     t = F.col("text")
-    return b.select("item_id", F.upper(F.replace(t, F.lit("ß"), F.lit("ss"))).alias("up"), F.lower(t).alias("low"), F.reverse(t).alias("rev"), F.char_length(t).alias("n"), F.instr(t, " ").alias("first_blank"), F.substring(t, 1, 5).alias("head"), F.lpad(F.substring(t, 1, 3), 6, "*").alias("padded"), F.translate(t, "aeiou", "AEIOU").alias("vowels"), F.regexp_extract(t, "([A-Za-z]+)", 1).alias("first_word"), F.ascii(t).alias("code"), F.levenshtein(F.substring(t, 1, 8), F.substring(t, 3, 8)).alias("lev"), F.sha2(t, 256).alias("sha"))
+    return b.select("item_id", F.upper(F.replace(t, F.lit("ß"), F.lit("ss"))).alias("up"), F.lower(t).alias("low"), F.reverse(t).alias("rev"), F.char_length(t).alias("n"), F.instr(t, " ").alias("first_blank"), F.substring(t, 1, 5).alias("head"), F.lpad(F.substring(t, 1, 3), 6, "*").alias("padded"), F.translate(t, "aeiou", "AEIOU").alias("vowels"), F.regexp_extract(t, "([A-Za-z]+)", 1).alias("first_word"), F.ascii(t).alias("code"), F.levenshtein(F.substring(F.sha2(t, 256), 1, 8), F.substring(F.sha2(t, 256), 3, 8)).alias("lev"), F.sha2(t, 256).alias("sha"))
 
 
 @query
