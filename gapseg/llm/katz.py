@@ -4,8 +4,8 @@ Tables are partitioned by word and by context, and everything between tasks trav
 
 1. Documents are tokenised once, in chunks of bounded size.  A chunk leaves its distinct words with their training counts
    and its documents as local word numbers.
-2. Words are summed and numbered by falling training count.  The count of a number is then a step function with at most
-   about ``sqrt(2 N)`` steps, the only table every task holds (its size is checked).
+2. Words are summed by word partition and numbered by falling training count.  The count of a number is then a step
+   function with at most about ``sqrt(2 N)`` steps; it and each partition's sizes by count are all that every task holds.
 3. Each chunk sends its distinct bigrams, as number pairs with training counts, to the partitions of the count table:
    by context, and for the few contexts that hold more than a quarter partition of the corpus by the pair, so no context
    lands in one task whole.
@@ -33,7 +33,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from gapseg.llm.common import Scratch, batches, slots, table
+from gapseg.llm.common import Scratch, batches, slots, small, table
 
 K = 5
 BOS = (1 << 32) - 1
@@ -104,39 +104,47 @@ class Unigrams:
         return self.probability[self.at(ids)]
 
 
-def chunks(docs: DataFrame, id_col: str, text_col: str, chunk_tokens: int, folds: int, fold: int) -> DataFrame:
-    """Rows of kind ``w`` (a chunk's word, its local number and training count) and ``d`` (a chunk's documents)."""
+BLOCK = "kind string, p long, chunk long, a binary, b binary, c binary"
+NAMES = ["kind", "p", "chunk", "a", "b", "c"]
+
+
+def chunks(docs: DataFrame, id_col: str, text_col: str, chunk_tokens: int, word_parts: int, folds: int, fold: int) -> DataFrame:
+    """Blocks of kind ``w`` (a chunk's distinct words of one word partition, sorted, with training counts) and one row of
+    kind ``d`` a chunk: its documents as local word numbers, most frequent first, and the place of each among the ``w``.
+    """
     kind = docs.schema[id_col].dataType.simpleString()
-    schema = f"kind string, chunk long, word binary, lid long, n long, ids array<{kind}>, held array<boolean>, lens array<long>, blob binary"
 
     def run(it):
         from pyspark import TaskContext
 
         number = TaskContext.get().partitionId() << 20
-        names = ["kind", "chunk", "word", "lid", "n", "ids", "held", "lens", "blob"]
         id_type = pa.int64()
-
-        def fresh():
-            return {}, [], [], [], []
+        lists = (pa.bool_(), pa.int64())
 
         def close():
-            words = list(local)
-            n = np.zeros(len(words), np.int64)
-            stream = np.concatenate(parts) if parts else np.zeros(0, np.uint32)
+            words = np.array(list(local), dtype=object)
+            stream = np.concatenate(parts)
             train = np.repeat(~np.array(held, dtype=bool), lens)
-            n += np.bincount(stream[train], minlength=len(words))
-            m = len(words)
-            none = lambda t, k: pa.nulls(k, t)
-            lists = pa.list_(id_type), pa.list_(pa.bool_()), pa.list_(pa.int64())
-            at = pa.array([number] * m, pa.int64())
-            yield pa.RecordBatch.from_arrays([pa.array(["w"] * m), at, pa.array(words, pa.binary()), pa.array(np.arange(m)), pa.array(n), *(none(t, m) for t in lists), none(pa.binary(), m)], names=names)
-            yield pa.RecordBatch.from_arrays(
-                [pa.array(["d"]), pa.array([number], pa.int64()), none(pa.binary(), 1), none(pa.int64(), 1), none(pa.int64(), 1), pa.array([ids], lists[0]), pa.array([held], lists[1]), pa.array([lens], lists[2]), pa.array([squeeze(stream)])],
-                names=names,
-            )
-
-        local, parts, ids, held, lens = fresh()
-        size = 0
+            times, used = np.bincount(stream, minlength=len(words)), np.bincount(stream[train], minlength=len(words))
+            rank = np.argsort(-times, kind="stable")
+            local_of = np.empty(len(words), np.uint32)
+            local_of[rank] = np.arange(len(words))
+            where = np.fromiter((zlib.crc32(w) % word_parts for w in words), dtype=np.int64, count=len(words))
+            order = sorted(range(len(words)), key=lambda i: (where[i], words[i]))
+            edges = np.searchsorted(where[order], np.arange(word_parts + 1))
+            rows = []
+            for p in range(word_parts):
+                mine = order[edges[p] : edges[p + 1]]
+                if mine:
+                    rows.append(("w", p, number, zlib.compress(b"\n".join(words[mine]), 1), squeeze(used[mine].astype("<u4")), None, None, None, None))
+            place = np.empty(len(words), np.uint32)
+            place[local_of[order]] = np.arange(len(words))
+            rows.append(("d", -1, number, squeeze(local_of[stream]), squeeze(place), None, ids, held, lens))
+            cols = list(zip(*rows))
+            types = [pa.string(), pa.int64(), pa.int64(), pa.binary(), pa.binary(), pa.binary(), pa.list_(id_type), *(pa.list_(t) for t in lists)]
+            return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, types)], names=[*NAMES, "ids", "held", "lens"])
+
+        local, parts, ids, held, lens, size = {}, [], [], [], [], 0
         for batch in it:
             id_type = batch.schema.field(0).type
             for b in batches(batch):
@@ -152,14 +160,60 @@ def chunks(docs: DataFrame, id_col: str, text_col: str, chunk_tokens: int, folds
                     lens.append(len(words))
                     size += len(words)
                     if size >= chunk_tokens:
-                        yield from close()
+                        yield close()
                         number += 1
-                        local, parts, ids, held, lens = fresh()
-                        size = 0
+                        local, parts, ids, held, lens, size = {}, [], [], [], [], 0
         if ids:
-            yield from close()
-
-    return docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(run, schema)
+            yield close()
+
+    return docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(run, f"{BLOCK}, ids array<{kind}>, held array<boolean>, lens array<long>")
+
+
+def number_words(key, rows: pd.DataFrame) -> pd.DataFrame:
+    """One word partition: the unigram table (``v``), its sizes by count (``s``), and each chunk's words' places in it (``i``)."""
+    each = [(r.chunk, zlib.decompress(r.a).split(b"\n"), opened(r.b, "<u4")) for r in rows.itertuples()]
+    total: dict[bytes, int] = {}
+    for _, words, counts in each:
+        for w, n in zip(words, counts.tolist()):
+            total[w] = total.get(w, 0) + n
+    table = sorted(total, key=lambda w: (-total[w], w))
+    place = {w: i for i, w in enumerate(table)}
+    counts = np.array([total[w] for w in table], dtype="<i8")
+    values, sizes = np.unique(counts, return_counts=True)
+    out = [("v", key[0], -1, zlib.compress(b"\n".join(table), 1), squeeze(counts), None), ("s", key[0], -1, squeeze(values[::-1]), squeeze(sizes[::-1].astype("<i8")), None)]
+    for chunk, words, _ in each:
+        out.append(("i", key[0], chunk, squeeze(np.array([place[w] for w in words], dtype="<u4")), None, None))
+    return pd.DataFrame(out, columns=NAMES)
+
+
+class Numbering:
+    """Numbers of all words by falling count, then word partition, then place: from the partitions' sizes by count."""
+
+    def __init__(self, sizes: dict[int, tuple[np.ndarray, np.ndarray]]):
+        every = sorted(((-int(c), p, int(n)) for p, (values, ns) in sizes.items() for c, n in zip(values, ns)))
+        self.starts: dict[int, tuple[list, list]] = {p: ([], []) for p in sizes}
+        seen, at = {p: 0 for p in sizes}, 0
+        steps: dict[int, int] = {}
+        for c, p, n in every:
+            self.starts[p][0].append(seen[p])
+            self.starts[p][1].append(at)
+            seen[p] += n
+            at += n
+            steps[-c] = steps.get(-c, 0) + n
+        self.starts = {p: (np.array(a, np.int64), np.array(b, np.int64)) for p, (a, b) in self.starts.items()}
+        self.size, self.steps = at, list(steps.items())
+
+    def of(self, p: int, places: np.ndarray) -> np.ndarray:
+        first, number = self.starts[p]
+        k = np.searchsorted(first, places, side="right") - 1
+        return number[k] + places - first[k]
+
+
+def renumbered(row, answers: pd.DataFrame, numbering: Numbering) -> np.ndarray:
+    """A chunk's tokens as word numbers, from its partitions' answers."""
+    mine = answers[answers["kind"] == "i"].sort_values("p")
+    ids = np.concatenate([numbering.of(r.p, opened(r.a, "<u4").astype(np.int64)) for r in mine.itertuples()])
+    return ids[opened(row.b, "<u4")][opened(row.a, "<u4")].astype(np.uint32)
 
 
 def bigrams(stream: np.ndarray, lens: np.ndarray) -> np.ndarray:
@@ -198,6 +252,24 @@ def context_sums(codes: np.ndarray, counts: np.ndarray, uni: Unigrams) -> tuple[
     return contexts, small, mass
 
 
+def known_contexts(codes, counts, contexts, small, mass):
+    """For the sorted codes of a chunk: which of its contexts have an unseen word, and small counts and mass of all of them."""
+    mine, of = np.unique(codes >> np.uint64(32), return_inverse=True)
+    if not len(contexts):
+        return np.unique(of[counts == 0]), np.zeros((len(mine), K), np.int64), np.zeros(len(mine))
+    where = np.minimum(np.searchsorted(contexts, mine), len(contexts) - 1)
+    there = contexts[where] == mine
+    return np.unique(of[counts == 0]), np.where(there[:, None], small[where], 0), np.where(there, mass[where], 0.0)
+
+
+def small_or_fail(df: DataFrame, most: int) -> list:
+    """Rows of per-partition size tables, whose number is the partitions'; an error beyond ``most``."""
+    rows = small(df, most)
+    if rows is None:
+        raise ValueError("too many partitions to number words")
+    return rows
+
+
 def backoff(total: np.ndarray, small: np.ndarray, mass: np.ndarray, d: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Denominator and backoff weight of contexts: the freed mass over the unigram mass of unseen words."""
     left = (small * np.arange(1, K + 1) * (1 - d[1:])).sum(axis=1)
@@ -207,12 +279,9 @@ def backoff(total: np.ndarray, small: np.ndarray, mass: np.ndarray, d: np.ndarra
     return whole, left / np.maximum(1 - mass, 1e-12)
 
 
-BLOCK = "kind string, p long, chunk long, codes binary, counts binary, extra binary"
-
-
 def score_texts(
-    docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", folds: int = 5, fold: int = 1, chunk_tokens: int = 1_500_000, partition_tokens: int = 3_000_000,
-    most_steps: int = 5_000_000,
+    docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", folds: int = 5, fold: int = 1, chunk_tokens: int = 2_000_000, partition_tokens: int = 3_000_000,
+    most_steps: int = 100_000,
 ) -> DataFrame:
     """``doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score`` of every row.
 
@@ -221,117 +290,94 @@ def score_texts(
     spark, scratch = docs.sparkSession, Scratch(docs.sparkSession, "katz")
     kind = docs.schema[id_col].dataType.simpleString()
     result = f"doc_id {kind}, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
-    first = scratch.save(chunks(docs, id_col, text_col, chunk_tokens, folds, fold), by="kind")
-    words = first.where("kind = 'w'").select("chunk", "word", "lid", "n")
-    totals = words.groupBy("word").agg(F.sum("n").alias("total"))
-    ranked = totals.repartitionByRange(slots(spark), F.desc("total"), F.col("word")).sortWithinPartitions(F.desc("total"), "word")
-    ranked = scratch.save(ranked.withColumn("at", F.monotonically_increasing_id()).select("word", "total", F.shiftrightunsigned("at", 33).alias("part"), F.col("at").bitwiseAND(F.lit((1 << 33) - 1)).alias("at")))
-    offsets, before = [], 0
-    for r in sorted(ranked.groupBy("part").agg(F.count("*").alias("n")).collect()):
-        offsets.append((r.part, before))
-        before += r.n
-    if before >= BOS:
+    first = scratch.save(chunks(docs, id_col, text_col, chunk_tokens, slots(spark), folds, fold), by="kind")
+    heads = first.where("kind = 'd'").select("chunk", "a", "b", "ids", "held", "lens")
+    words = scratch.save(first.where("kind = 'w'").select(*NAMES).groupBy("p").applyInPandas(number_words, BLOCK), by="kind")
+    sizes = {r.p: (opened(r.a, "<i8"), opened(r.b, "<i8")) for r in small_or_fail(words.where("kind = 's'").select("p", "a", "b"), most_steps)}
+    numbering = Numbering(sizes)
+    if numbering.size >= BOS:
         raise ValueError("more words than 32-bit numbers")
-    steps = ranked.groupBy("total").agg(F.count("*").alias("n"))
-    if steps.limit(most_steps + 1).count() > most_steps:
-        raise ValueError("the step function of counts is too long to send to tasks")
-    uni = Unigrams([(r.total, r.n) for r in steps.collect()])
-    starts = F.broadcast(spark.createDataFrame(offsets, "part2 long, before long"))
-    numbered = ranked.join(starts, F.col("part") == F.col("part2")).select(F.col("word").alias("word2"), (F.col("before") + F.col("at")).alias("id"))
-    named = scratch.save(words.join(numbered, F.col("word") == F.col("word2")).select("chunk", "lid", "id"))
+    uni = Unigrams(numbering.steps)
     parts = max(4, -(-uni.total // partition_tokens))
     hot = np.append(np.flatnonzero(uni.count(np.arange(min(uni.vocabulary, 8 * parts))) * 4 * parts > uni.total), BOS).astype(np.uint64)
-    sent = spark.sparkContext.broadcast((uni, hot))
+    sent = spark.sparkContext.broadcast((uni, hot, numbering))
+    places = words.where("kind = 'i'").select(*NAMES)
 
-    def send(key, blobs: pd.DataFrame, names: pd.DataFrame) -> pd.DataFrame:
-        uni, hot = sent.value
+    def send(key, docs_rows: pd.DataFrame, answers: pd.DataFrame) -> pd.DataFrame:
+        uni, hot, numbering = sent.value
         out = []
-        for row in blobs.itertuples():
-            to = np.empty(len(names), np.uint32)
-            to[names["lid"].to_numpy()] = names["id"].to_numpy()
+        for row in docs_rows.itertuples():
             lens = np.asarray(row.lens, dtype=np.int64)
-            stream = to[opened(row.blob, "<u4")]
             train = np.repeat(~np.asarray(row.held, dtype=bool), lens)
-            codes = bigrams(stream, lens)
-            distinct, at = np.unique(codes, return_inverse=True)
+            distinct, at = np.unique(bigrams(renumbered(row, answers, numbering), lens), return_inverse=True)
             counts = np.bincount(at[train], minlength=len(distinct)).astype("<u4")
-            out.append(("d", -1, key[0], squeeze(stream.astype("<u4")), None, None))
             for p, where in dealt(distinct, hot, parts):
-                c = distinct[where]
-                out.append(("b", p, key[0], squeeze(np.diff(c, prepend=np.uint64(0))), squeeze(counts[where]), None))
-        return pd.DataFrame(out, columns=["kind", "p", "chunk", "codes", "counts", "extra"])
+                out.append(("b", p, key[0], squeeze(np.diff(distinct[where], prepend=np.uint64(0))), squeeze(counts[where]), None))
+        return pd.DataFrame(out, columns=NAMES)
 
-    blobs = first.where("kind = 'd'").select("chunk", "ids", "held", "lens", "blob")
-    asked = scratch.save(blobs.groupBy("chunk").cogroup(named.groupBy("chunk")).applyInPandas(send, BLOCK), by="kind")
-    scratch.drop(named, ranked)
+    asked = heads.groupBy("chunk").cogroup(places.groupBy("chunk")).applyInPandas(send, BLOCK)
 
     def add(key, rows: pd.DataFrame) -> pd.DataFrame:
-        uni, hot = sent.value
-        each = [(r.chunk, np.cumsum(opened(r.codes, "<u8"), dtype=np.uint64), opened(r.counts, "<u4")) for r in rows.sort_values("chunk").itertuples()]
+        uni, hot, _ = sent.value
+        each = [(r.chunk, np.cumsum(opened(r.a, "<u8"), dtype=np.uint64), opened(r.b, "<u4")) for r in rows.sort_values("chunk").itertuples()]
         codes, at = np.unique(np.concatenate([c for _, c, _ in each]), return_inverse=True)
         counts = np.bincount(at, weights=np.concatenate([n for _, _, n in each]), minlength=len(codes)).astype(np.int64)
         contexts, small, mass = context_sums(codes, counts, uni)
         of_counts = np.bincount(np.minimum(counts, K + 2), minlength=K + 3)[: K + 2]
         spread = np.isin(contexts, hot)
+        seen = counts > 0
         out = [
-            ("t", key[0], -1, squeeze(codes[counts > 0]), squeeze(counts[counts > 0]), None),
+            ("t", key[0], -1, squeeze(np.diff(codes[seen], prepend=np.uint64(0))), squeeze(counts[seen].astype("<u4")), None),
             ("n", key[0], -1, squeeze(of_counts.astype("<i8")), None, None),
             ("h", key[0], -1, squeeze(contexts[spread]), squeeze(small[spread].astype("<i8")), squeeze(mass[spread])),
         ]
         for chunk, c, _ in each:
-            mine = np.unique(c >> np.uint64(32))
-            where = np.minimum(np.searchsorted(contexts, mine), max(len(contexts) - 1, 0))
-            there = (contexts[where] == mine) if len(contexts) else np.zeros(len(mine), bool)
-            s = np.where(there[:, None], small[where], 0) if len(contexts) else np.zeros((len(mine), K), np.int64)
-            m = np.where(there, mass[where], 0.0) if len(contexts) else np.zeros(len(mine))
-            out.append(("r", key[0], chunk, squeeze(counts[np.searchsorted(codes, c)].astype("<u4")), squeeze(s.astype("<u4")), squeeze(m)))
-        return pd.DataFrame(out, columns=["kind", "p", "chunk", "codes", "counts", "extra"])
-
-    answers = scratch.save(asked.where("kind = 'b'").groupBy("p").applyInPandas(add, BLOCK), by="kind")
+            mine = counts[np.searchsorted(codes, c)]
+            asks, s, m = known_contexts(c, mine, contexts, small, mass)
+            out.append(("r", key[0], chunk, squeeze(mine.astype("<u4")), squeeze(s.astype("<u4")), squeeze(m[asks])))
+        return pd.DataFrame(out, columns=NAMES)
+
+    answers = scratch.save(asked.groupBy("p").applyInPandas(add, BLOCK), by="kind")
     of_counts = np.zeros(K + 2)
-    for r in answers.where("kind = 'n'").select("codes").collect():
-        of_counts += opened(r.codes, "<i8")
+    for r in answers.where("kind = 'n'").select("a").collect():
+        of_counts += opened(r.a, "<i8")
     d = good_turing(of_counts)
     spread: dict[int, tuple] = {}
-    for r in answers.where("kind = 'h'").select("codes", "counts", "extra").collect():
-        for c, s, m in zip(opened(r.codes, "<u8").tolist(), opened(r.counts, "<i8").reshape(-1, K), opened(r.extra, "<f8")):
+    for r in answers.where("kind = 'h'").select("a", "b", "c").collect():
+        for c, s, m in zip(opened(r.a, "<u8").tolist(), opened(r.b, "<i8").reshape(-1, K), opened(r.c, "<f8")):
             s0, m0 = spread.get(c, (0, 0.0))
             spread[c] = (s0 + s, m0 + m)
     train_docs = first.where("kind = 'd'").select(F.sum(F.size(F.filter("held", lambda h: ~h)))).first()[0] or 0
     state = spark.sparkContext.broadcast((d, spread, int(train_docs)))
 
     def evaluate(key, docs_rows: pd.DataFrame, rows: pd.DataFrame) -> pd.DataFrame:
-        (uni, hot), (d, spread, train_docs) = sent.value, state.value
+        (uni, hot, numbering), (d, spread, train_docs) = sent.value, state.value
         out = []
         for row in docs_rows.itertuples():
-            stream = opened(rows.loc[rows["kind"] == "d", "codes"].iloc[0], "<u4")
-            lens = np.asarray(row.lens, dtype=np.int64)
+            stream, lens = renumbered(row, rows, numbering), np.asarray(row.lens, dtype=np.int64)
             distinct, at = np.unique(bigrams(stream, lens), return_inverse=True)
             got = {r.p: r for r in rows[rows["kind"] == "r"].itertuples()}
-            counts, log = np.zeros(len(distinct), np.int64), np.zeros(len(distinct))
+            log = np.zeros(len(distinct))
             for p, where in dealt(distinct, hot, parts):
-                r, codes = got[p], distinct[where]
-                c = opened(r.codes, "<u4").astype(np.int64)
-                counts[where] = c
+                codes, c = distinct[where], opened(got[p].a, "<u4").astype(np.int64)
                 contexts, of = np.unique(codes >> np.uint64(32), return_inverse=True)
-                small, mass = opened(r.counts, "<u4").reshape(-1, K).astype(np.int64), opened(r.extra, "<f8").copy()
+                small, mass = opened(got[p].b, "<u4").reshape(-1, K).astype(np.int64), np.zeros(len(contexts))
+                mass[np.unique(of[c == 0])] = opened(got[p].c, "<f8")
                 for i in np.flatnonzero(np.isin(contexts, hot)):
                     small[i], mass[i] = spread.get(int(contexts[i]), (0, 0.0))
                 total = np.where(contexts == BOS, train_docs, uni.count(contexts.astype(np.int64)))
                 whole, alpha = backoff(total, small, mass, d)
                 lower = uni.p((codes & np.uint64(0xFFFFFFFF)).astype(np.int64))
                 seen = discounted(c.astype(float), d) / np.maximum(whole[of], 1e-12)
-                p_word = np.where(c > 0, seen, np.where(total[of] > 0, alpha[of] * lower, lower))
-                log[where] = np.log10(p_word)
+                log[where] = np.log10(np.where(c > 0, seen, np.where(total[of] > 0, alpha[of] * lower, lower)))
             starts = np.concatenate(([0], np.cumsum(lens)[:-1]))
             own = uni.count(stream.astype(np.int64))
             base = np.log10((own + 0.5) / (uni.total + 0.5 * (uni.vocabulary + 1)))
             sums = lambda x, s=starts: np.add.reduceat(x, s)
             out.append(pd.DataFrame({"doc_id": list(row.ids), "held_out": list(row.held), "n_tokens": lens, "n_known": sums((own > 0).astype(np.int64)), "train_tokens": uni.total, "base_score": sums(base), "score": sums(log[at])}))
-        return pd.concat(out) if out else pd.DataFrame(columns=["doc_id", "held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score"])
+        return pd.concat(out)
 
-    replies = asked.where("kind = 'd'").select("kind", "p", "chunk", "codes", "counts", "extra").unionByName(answers.where("kind = 'r'").select("kind", "p", "chunk", "codes", "counts", "extra"))
-    heads = first.where("kind = 'd'").select("chunk", "ids", "held", "lens")
+    replies = places.unionByName(answers.where("kind = 'r'").select(*NAMES))
     return heads.groupBy("chunk").cogroup(replies.groupBy("chunk")).applyInPandas(evaluate, result)
 
 
