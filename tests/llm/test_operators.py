@@ -349,6 +349,37 @@ def test_fuzzy_lines(spark):
     assert len(same) == len(ODD) and sorted(x.text for x in same if x.doc_id == 1) == ["", "a b c d e f"]
 
 
+def edits(a, b):
+    row = list(range(len(b) + 1))
+    for i, x in enumerate(a, 1):
+        last, row[0] = row[0], i
+        for j, y in enumerate(b, 1):
+            last, row[j] = row[j], min(row[j] + 1, row[j - 1] + 1, last + (x != y))
+    return row[-1]
+
+
+def test_fuzzy_line_defaults_equal_brute_force(spark):
+    r = random.Random(11)
+    word = lambda: "".join(r.choice("abcdefghijklmnop") for _ in range(r.randint(3, 8)))
+    lines = []
+    for n in [5, 6, 7, 8, 10, 12, 15, 20, 25, 30, 40, 50] * 4:
+        base = [word() for _ in range(n)]
+        lines.append(" ".join(base))
+        for share in (0.05, 0.1, 0.15, 0.2, 0.3):
+            at = set(r.sample(range(n), max(1, int(n * share))))
+            lines.append(" ".join(word() if i in at else w for i, w in enumerate(base)))
+    group = list(range(len(lines)))
+    for b in range(len(lines)):
+        for a in range(b // 6 * 6, b):
+            if edits(lines[a], lines[b]) <= 0.2 * max(len(lines[a]), len(lines[b])) + 1e-9:
+                x, y = sorted((group[a], group[b]))
+                group = [x if g == y else g for g in group]
+    df = spark.createDataFrame(list(enumerate(lines)), "doc_id long, text string")
+    got = {x.doc_id for x in fuzzy_lines.dedup_lines(df).collect() if x.n_removed}
+    want = {i for i, g in enumerate(group) if g != i}
+    assert len(want) > 100 and got == want
+
+
 # 9
 
 
