@@ -10,6 +10,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
+import corpus_pipeline
 from gapseg.llm import fuzzy_lines, hilbert, html_blocks, katz, lsa_decontam, packing, robust_outliers, secret_scan, simhash_dedup, trie_tokens
 
 SF = "/root/testdata/sf0.001"
@@ -380,6 +381,15 @@ def test_fuzzy_line_defaults_equal_brute_force(spark):
     assert len(want) > 100 and got == want
 
 
+def test_short_lines_take_part(spark, tmp_path):
+    texts = ["Home\n\nAll rights reserved\none", "two\n\n\nall  rights reserved \nHOME", "three\nall right reserved", "Home"]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").withColumn("n_chars", F.char_length("text"))
+    df.write.parquet(f"{tmp_path}/documents.parquet")
+    want = [texts[0], "two\n\n", "three", ""]
+    assert [x.text for x in fuzzy_lines.op8_fuzzy_lines(spark, str(tmp_path)).orderBy("doc_id").collect()] == want
+    assert [x.text for x in corpus_pipeline.line_dedup(spark, df, "").orderBy("doc_id").collect()] == want
+
+
 # 9
 
 
