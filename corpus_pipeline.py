@@ -1,6 +1,6 @@
 """From raw documents to packed training windows, one operator a stage.
 
-Stages: robust-outlier quality rules, fuzzy line dedup, SimHash near-dedup, benchmark decontamination, packing.  Each
+Stages: robust-outlier quality rules, fuzzy line dedup, near-dedup by shingles, benchmark decontamination, packing.  Each
 stage takes ``(spark, docs, sf_dir)`` and works on all rows its predecessor kept; all but the last return the columns of
 ``documents`` (``n_chars`` follows the text).  ``run`` writes every stage as Parquet in the shared folder and reads it
 back for the next.  SQL cannot express the estimates, the fingerprints or the packing, so there is no oracle; the tests
@@ -12,7 +12,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from gapseg.llm import fuzzy_lines, lsa_decontam, packing, robust_outliers, simhash_dedup
+from gapseg.llm import fuzzy_lines, lsa_decontam, packing, robust_outliers, shingle_dedup
 from gapseg.llm.common import Scratch, table
 
 ORACLE_SQL = None
@@ -42,11 +42,9 @@ def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Keeps the first document, by id and row, of every near-duplicate group."""
+    """Keeps the first document, by id and row, of every group linked by 0.8 of their five-word shingles or more."""
     rows = _numbered(docs)
-    keyed = rows.select(F.struct("doc_id", "__row").alias("key"), "text")
-    found = simhash_dedup.near_duplicates(keyed, id_col="key")
-    return _without(rows, found.where(F.col("doc_id.__row") != F.col("component_id.__row")).select(F.col("doc_id.__row").alias("row")))
+    return _without(rows, shingle_dedup.later_copies(rows, "__row"))
 
 
 def decontaminate(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -1,5 +1,7 @@
 """The pipeline's stages on given documents."""
 
+import random
+
 import corpus_pipeline
 from gapseg.llm.common import table
 
@@ -22,3 +24,24 @@ def test_empty_documents(spark):
     docs = table(spark, SF, "documents").limit(0)
     for _, stage in corpus_pipeline.STAGES:
         assert stage(spark, docs, SF).count() == 0
+
+
+def test_near_dedup_equals_brute_force(spark):
+    r = random.Random(8)
+    word = lambda: "".join(r.choice("abcdefghij") for _ in range(5))
+    texts = [None, "", "a b", "A  b", "a c"]
+    for n in (40, 100, 300) * 3:
+        base = [word() for _ in range(n)]
+        for changed in (0, 1, 2, n // 60, n // 45, n // 30, n // 10):
+            at = set(r.sample(range(n), changed))
+            texts.append(" ".join(word() if i in at else w for i, w in enumerate(base)))
+    sets = [{tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))} if (w := (t or "").lower().split()) else set() for t in texts]
+    group = list(range(len(texts)))
+    for b in range(len(texts)):
+        for a in range(b):
+            if sets[a] == sets[b] or len(sets[a] & sets[b]) >= 0.8 * len(sets[a] | sets[b]):
+                x, y = sorted((group[a], group[b]))
+                group = [x if g == y else g for g in group]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = {x.doc_id for x in corpus_pipeline.near_dedup(spark, df, "").collect()}
+    assert got == {i for i, g in enumerate(group) if g == i} and len(got) < 40
