@@ -10,8 +10,8 @@
    A share of ``lcs_cut`` is a leak; a share of ``paraphrase_cut`` is one if the passage's answer (its last words) is
    found there in order too.
 
-The benchmark is a stated query set: its passages go to tasks in blocks of at most ``block_items`` (checked), one pass
-of the documents for each block.  Nothing that grows with the documents is broadcast, sorted or shuffled.
+The benchmark is a stated query set: its passages go to tasks in blocks of about ``block_items`` or ``rank``, the less, one
+pass of the documents for each block.  A block's space has as many dimensions as passages, so each keeps its whole norm.  Nothing that grows with the documents is broadcast, sorted or shuffled.
 
 Defined results: null text has no words and is kept; null or wordless benchmark items match nothing; repeated rows are
 tested each; other columns stay as they are; an empty table on either side gives no leaks.
@@ -162,7 +162,8 @@ def indexes(docs: DataFrame, benchmark: DataFrame, text_col: str, item_col: str,
     """An ``Index`` for each block of benchmark items."""
     spark = docs.sparkSession
     items = benchmark.select(F.col(item_col).alias("i"), F.col(item_text_col).alias("t"))
-    n_blocks = -(-items.count() // block_items)
+    # Fewer dimensions than passages would take norm, and so cosine, even from verbatim copies.
+    n_blocks = -(-items.count() // min(block_items, rank))
     for k in range(n_blocks):
         part = items.where(F.pmod(F.xxhash64("i", "t"), F.lit(n_blocks)) == k) if n_blocks > 1 else items
         rows = [(r.i, words_of(r.t)) for r in part.collect()]
@@ -180,7 +181,7 @@ def indexes(docs: DataFrame, benchmark: DataFrame, text_col: str, item_col: str,
             ids, tf = np.unique([at[w] for w in t], return_counts=True)
             sparse.append((ids.tolist(), (tf * idf[ids]).tolist()))
         frame = spark.createDataFrame(sparse, "ids array<long>, weights array<double>")
-        basis = randomised_svd(frame, len(vocabulary), min(rank, len(rows)))
+        basis = randomised_svd(frame, len(vocabulary), len(rows))
         yield Index([i for i, _ in rows], [t for _, t in rows], vocabulary, idf, default, basis)
 
 

@@ -419,6 +419,19 @@ def test_paraphrase_and_odd_rows(spark):
     assert lsa_decontam.find_leaks(df.limit(0), bench).count() == 0 and lsa_decontam.find_leaks(df, bench.limit(0)).count() == 0
 
 
+def test_leaks_of_many_items_in_default_blocks(spark):
+    rng = np.random.default_rng(4)
+    share = 1 / np.arange(1, 4001)
+    some = lambda n: " ".join(f"w{i}" for i in rng.choice(4000, n, p=share / share.sum()))
+    items = [some(30) for _ in range(1100)]
+    rows = [(i, f"{some(40)} {items[i * 9]} {some(40)}") for i in range(120)]
+    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(4)
+    bench = spark.createDataFrame(list(enumerate(items)), "item_id long, text string")
+    want = {(d, i) for d, t in rows for i, x in enumerate(items) if x in t}
+    got = {(x.doc_id, x.item_id) for x in lsa_decontam.find_leaks(df, bench).collect()}
+    assert len(want) == 120 and want <= got and len(got) < 130
+
+
 def test_randomised_svd(spark):
     rng = np.random.default_rng(0)
     a = rng.normal(size=(30, 8)) @ rng.normal(size=(8, 50))
