@@ -3,9 +3,10 @@
 1. Document frequencies of the benchmark's words over all documents (one pass, counts summed by word).
 2. TF-IDF rows of the benchmark passages and their randomised SVD: a random test matrix, power steps and the projected
    Gram matrix, each a distributed sum of small blocks; sizes depend on the benchmark alone.
-3. Every document is read in overlapping windows.  A window's TF-IDF weights, folded into the latent space, are compared
-   by cosine with all passages; windows whose benchmark words hold too little of the window's weight to reach the cosine
-   are left out first, which loses none.  Cosines count the whole window's weight, words outside the benchmark included.
+3. A passage is cut into parts of at most ``window`` words.  Documents are read in windows of 8, 16, 32, ... words that
+   overlap by half, for each part the least that always holds it whole.  A window's TF-IDF weights, folded into the latent
+   space, are multiplied with the parts of its width.  The limit of a part is the product that the lightest words
+   with which verification could accept it would give, so retrieval loses nothing that lies in one window.
 4. A candidate is verified on its words: longest common subsequence with the passage over the window and its margins.
    A share of ``lcs_cut`` is a leak; a share of ``paraphrase_cut`` is one if the passage's answer (its last words) is
    found there in order too.
@@ -111,54 +112,98 @@ def common_subsequence(a: list, b: list) -> int:
     return len(a) - row.bit_count()
 
 
+def cut(words: list, most: int) -> list[list]:
+    """Consecutive parts of like length, at most ``most`` words each."""
+    n = -(-len(words) // most)
+    at = [i * len(words) // n for i in range(n + 1)]
+    return [words[a:b] for a, b in zip(at, at[1:])]
+
+
 class Index:
-    """Passages of one block: words, idf, latent word vectors and latent passage vectors."""
+    """Passages of one block: words, parts by window width, idf, and the latent likeness of each word to each part."""
 
-    def __init__(self, ids: list, texts: list[list[bytes]], vocabulary: list[bytes], idf: np.ndarray, default: float, basis: np.ndarray):
+    def __init__(self, ids: list, texts: list[list[bytes]], parts: list[tuple[int, list[bytes]]], vocabulary: list[bytes], idf: np.ndarray, default: float, basis: np.ndarray, lcs_cut: float, paraphrase_cut: float, answer: int):
         self.ids, self.texts = ids, texts
         self.known = {w: i for i, w in enumerate(vocabulary)}
         self.squares = np.append(idf**2, default**2)
-        self.latent = np.vstack([basis * idf[:, None], np.zeros(basis.shape[1])]).astype(np.float32)
-        q = np.array([self.latent[[self.known[w] for w in t]].sum(axis=0) for t in texts])
-        full = np.array([np.sqrt(np.square(np.bincount([self.known[w] for w in t], minlength=len(idf)) * idf).sum()) for t in texts])
-        self.q = (q / np.maximum(full, 1e-12)[:, None]).astype(np.float32)
-
-    def leaks(self, words: list[bytes], window: int, stride: int, cosine: float, lcs_cut: float, paraphrase_cut: float, answer: int) -> list[tuple]:
+        widths = np.array([2 << max(2, (len(t) - 1).bit_length()) for _, t in parts])
+        order = np.argsort(widths, kind="stable")
+        parts, widths = [parts[i] for i in order], widths[order]
+        # Distinct words that any accepted region shares with a passage.
+        self.sets = [frozenset(t) for t in texts]
+        self.shared = [int(np.ceil(min(lcs_cut, paraphrase_cut) * len(t) - 1e-9)) - len(t) + len(s) for t, s in zip(texts, self.sets)]
+        self.items = np.array([i for i, _ in parts])
+        latent = basis * idf[:, None]
+        q = np.array([latent[[self.known[w] for w in t]].sum(axis=0) for _, t in parts])
+        full = np.array([np.sqrt(np.square(np.bincount([self.known[w] for w in t], minlength=len(idf)) * idf).sum()) for _, t in parts])
+        least = [self.least(np.array([idf[self.known[w]] ** 2 for w in t]), len(t) == len(texts[i]), lcs_cut, paraphrase_cut, answer) for i, t in parts]
+        self.limits = 0.999 * np.array(least) / np.maximum(full, 1e-12)
+        self.like = (latent @ (q / np.maximum(full, 1e-12)[:, None]).T).astype(np.float32)
+        self.classes = [(int(w), slice(*np.searchsorted(widths, [w, w + 1]).tolist())) for w in np.unique(widths)]
+
+    @staticmethod
+    def least(weights: np.ndarray, whole: bool, lcs_cut: float, paraphrase_cut: float, answer: int) -> float:
+        """Least weight of the words a part must share; of a passage in several parts, one has the average share."""
+        need = lambda share: int(np.ceil(share * len(weights) - 1e-9))
+        light = np.sort(weights)
+        if not whole:
+            return light[: need(min(lcs_cut, paraphrase_cut))].sum()
+        head, tail = np.sort(weights[:-answer]), weights[-answer:]
+        return min(light[: need(lcs_cut)].sum(), tail.sum() + head[: max(0, need(paraphrase_cut) - len(tail))].sum())
+
+    def windows(self, at: np.ndarray, ids: np.ndarray, n: int, width: int, cols: slice) -> np.ndarray:
+        """Sums of the words' likeness over windows of ``width`` at every half width; ``at`` are the known words' places."""
+        half = width // 2
+        sums = np.zeros((-(-n // half) + 1, cols.stop - cols.start), np.float32)
+        blocks, first = np.unique(at // half, return_index=True)
+        sums[blocks] = np.add.reduceat(self.like[ids, cols], first, axis=0)
+        return sums[:-1] + sums[1:]
+
+    def leaks(self, words: list[bytes], lcs_cut: float, paraphrase_cut: float, answer: int) -> list[tuple]:
         """``(item_id, lcs, item_words, cosine, start)`` of every leaked passage, its best window."""
         n, other = len(words), len(self.known)
-        if not n:
-            return []
         get = self.known.get
         ids = np.array([get(w, other) for w in words], dtype=np.int64)
-        known = ids < other
-        if not known.any():
-            return []
-        squares = self.squares[ids]
-        mass, inside = np.concatenate(([0], np.cumsum(squares))), np.concatenate(([0], np.cumsum(squares * known)))
-        starts = np.arange(0, max(1, n - window + stride), stride)
-        ends = np.minimum(n, starts + window)
-        # A word repeated in a window weighs at most its count squared; counting each place once keeps the test safe for cosines.
-        enough = (inside[ends] - inside[starts]) >= cosine**2 * (mass[ends] - mass[starts])
+        places = np.flatnonzero(ids < other)
+        mass = np.concatenate(([0], np.cumsum(self.squares[ids])))
         best: dict = {}
-        for a, b in zip(starts[enough].tolist(), ends[enough].tolist()):
-            x = self.latent[ids[a:b]].sum(axis=0)
-            size = np.sqrt(mass[b] - mass[a])
-            scores = self.q @ x / max(size, 1e-12)
-            for i in np.flatnonzero(scores >= cosine).tolist():
-                item = self.texts[i]
-                near = words[max(0, a - len(item)) : b + len(item)]
-                lcs = common_subsequence(item, near)
-                share = lcs / len(item)
-                if share < lcs_cut:
-                    tail = item[-answer:]
-                    if share < paraphrase_cut or common_subsequence(tail, near) < len(tail):
+        for width, cols in self.classes:
+            half = width // 2
+            step = half * 2048
+            limits = self.limits[cols]
+            # Long texts by stretches; the last window of one reaches into the next.
+            for lo in range(0, n, step):
+                hi = min(n, lo + step + half)
+                at = places[np.searchsorted(places, lo) : np.searchsorted(places, hi)]
+                if not len(at):
+                    continue
+                sums = self.windows(at - lo, ids[at], hi - lo, width, cols)
+                starts = lo + half * np.arange(len(sums))
+                size = np.sqrt(mass[np.minimum(n, starts + width)] - mass[starts])
+                last, around = None, {}
+                for r, j in np.argwhere(sums >= limits).tolist():
+                    a, i = int(starts[r]), int(self.items[cols.start + j])
+                    item = self.texts[i]
+                    if r != last:
+                        last, around = r, {}
+                    reach = -(-len(item) // 64) * 64
+                    if reach not in around:
+                        around[reach] = set(words[max(0, a - reach) : a + width + reach])
+                    if len(self.sets[i] & around[reach]) < self.shared[i]:
                         continue
-                if i not in best or lcs > best[i][0]:
-                    best[i] = (lcs, float(scores[i]), a)
+                    near = words[max(0, a - len(item)) : a + width + len(item)]
+                    lcs = common_subsequence(item, near)
+                    share = lcs / len(item)
+                    if share < lcs_cut:
+                        tail = item[-answer:]
+                        if share < paraphrase_cut or common_subsequence(tail, near) < len(tail):
+                            continue
+                    if i not in best or lcs > best[i][0]:
+                        best[i] = (lcs, float(sums[r, j] / max(size[r], 1e-12)), a)
         return [(self.ids[i], v[0], len(self.texts[i]), v[1], v[2]) for i, v in sorted(best.items())]
 
 
-def indexes(docs: DataFrame, benchmark: DataFrame, text_col: str, item_col: str, item_text_col: str, rank: int, block_items: int):
+def indexes(docs: DataFrame, benchmark: DataFrame, text_col: str, item_col: str, item_text_col: str, rank: int, block_items: int, window: int, **cuts):
     """An ``Index`` for each block of benchmark items."""
     spark = docs.sparkSession
     items = benchmark.select(F.col(item_col).alias("i"), F.col(item_text_col).alias("t"))
@@ -168,24 +213,37 @@ def indexes(docs: DataFrame, benchmark: DataFrame, text_col: str, item_col: str,
         part = items.where(F.pmod(F.xxhash64("i", "t"), F.lit(n_blocks)) == k) if n_blocks > 1 else items
         rows = [(r.i, words_of(r.t)) for r in part.collect()]
         rows = [(i, t) for i, t in rows if t]
-        if not rows:
-            continue
-        vocabulary = sorted({w for _, t in rows for w in t})
-        at = {w: i for i, w in enumerate(vocabulary)}
-        df, total = document_frequencies(docs, vocabulary, text_col)
-        idf = np.log((1 + total) / (1 + df)) + 1e-3
-        # A word outside the vocabulary weighs as an average benchmark word does.
-        default = float(np.mean([idf[at[w]] for _, t in rows for w in t]))
-        sparse = []
-        for _, t in rows:
-            ids, tf = np.unique([at[w] for w in t], return_counts=True)
-            sparse.append((ids.tolist(), (tf * idf[ids]).tolist()))
-        frame = spark.createDataFrame(sparse, "ids array<long>, weights array<double>")
-        basis = randomised_svd(frame, len(vocabulary), len(rows))
-        yield Index([i for i, _ in rows], [t for _, t in rows], vocabulary, idf, default, basis)
-
-
-OPTIONS = dict(window=32, stride=16, cosine=0.35, lcs_cut=0.6, paraphrase_cut=0.45, answer=5)
+        # All parts of a passage lie in one index, so a leak is found once.
+        groups, size = [], 0
+        for i, t in rows:
+            n = -(-len(t) // window)
+            if not groups or size + n > 2 * rank:
+                groups.append([])
+                size = 0
+            groups[-1].append((i, t))
+            size += n
+        for group in groups:
+            yield index_of(docs, group, text_col, window, cuts)
+
+
+def index_of(docs: DataFrame, rows: list[tuple], text_col: str, window: int, cuts: dict) -> Index:
+    vocabulary = sorted({w for _, t in rows for w in t})
+    at = {w: i for i, w in enumerate(vocabulary)}
+    df, total = document_frequencies(docs, vocabulary, text_col)
+    idf = np.log((1 + total) / (1 + df)) + 1e-3
+    # A word outside the vocabulary weighs as an average benchmark word does.
+    default = float(np.mean([idf[at[w]] for _, t in rows for w in t]))
+    parts = [(i, part) for i, (_, t) in enumerate(rows) for part in cut(t, window)]
+    sparse = []
+    for _, t in parts:
+        ids, tf = np.unique([at[w] for w in t], return_counts=True)
+        sparse.append((ids.tolist(), (tf * idf[ids]).tolist()))
+    frame = docs.sparkSession.createDataFrame(sparse, "ids array<long>, weights array<double>")
+    basis = randomised_svd(frame, len(vocabulary), len(parts))
+    return Index([i for i, _ in rows], [t for _, t in rows], parts, vocabulary, idf, default, basis, **cuts)
+
+
+OPTIONS = dict(window=32, lcs_cut=0.6, paraphrase_cut=0.45, answer=5)
 
 
 def find_leaks(
@@ -194,10 +252,11 @@ def find_leaks(
 ) -> DataFrame:
     """``doc_id, item_id, lcs, item_words, cosine, start`` of every leaked passage of every document."""
     opts = OPTIONS | options
+    window = opts.pop("window")
     kind, item_kind = docs.schema[id_col].dataType.simpleString(), benchmark.schema[item_col].dataType.simpleString()
     schema = f"doc_id {kind}, item_id {item_kind}, lcs long, item_words long, cosine double, start long"
     out = docs.sparkSession.createDataFrame([], schema)
-    for index in indexes(docs, benchmark, text_col, item_col, item_text_col, rank, block_items):
+    for index in indexes(docs, benchmark, text_col, item_col, item_text_col, rank, block_items, window, **opts):
         sent = docs.sparkSession.sparkContext.broadcast(index)
 
         def run(it, sent=sent):
@@ -216,7 +275,8 @@ def drop_leaked(
 ) -> DataFrame:
     """``docs`` without the rows that hold a leaked passage; filtered where they are read, so nothing is shuffled."""
     opts, schema = OPTIONS | options, docs.schema
-    for index in indexes(docs, benchmark, text_col, item_col, item_text_col, rank, block_items):
+    window = opts.pop("window")
+    for index in indexes(docs, benchmark, text_col, item_col, item_text_col, rank, block_items, window, **opts):
         sent, at = docs.sparkSession.sparkContext.broadcast(index), docs.columns.index(text_col)
 
         def run(it, sent=sent, at=at):

@@ -432,6 +432,22 @@ def test_leaks_of_many_items_in_default_blocks(spark):
     assert len(want) == 120 and want <= got and len(got) < 130
 
 
+def test_leaks_of_short_and_long_items(spark):
+    r = random.Random(9)
+    word = lambda: "".join(r.choice("abcdefghijklmnop") for _ in range(6))
+    fill = lambda n: [word() for _ in range(n)]
+    items = [fill(n) for n in (1, 2, 3, 5, 9, 15, 17, 33, 60, 300, 900)]
+    loose = fill(15)
+    mixed = [w if i in (1, 4) or i >= 10 else word() for i, w in enumerate(loose)]
+    rows = []
+    for n, x in [*enumerate(items), (len(items), mixed)]:
+        rows += [(100 * n + k, " ".join(fill(70 + k) + x + fill(90))) for k in range(0, 20, 3)]
+    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(4)
+    bench = spark.createDataFrame([(i, " ".join(x)) for i, x in enumerate([*items, loose])], "item_id long, text string")
+    got = {(x.doc_id, x.item_id) for x in lsa_decontam.find_leaks(df, bench).collect()}
+    assert got == {(d, d // 100) for d, _ in rows}
+
+
 def test_randomised_svd(spark):
     rng = np.random.default_rng(0)
     a = rng.normal(size=(30, 8)) @ rng.normal(size=(8, 50))
