@@ -10,7 +10,7 @@ the half is found on cells, never by sorting a group: it is the least run of who
 are bounded by the bin count and pre-aggregated on the map side, so a hot source costs no more than others.  Group
 parameters are broadcast while there are at most ``broadcast_groups`` of them; beyond, the join is left to the planner.
 
-A floor (a fixed standard deviation per statistic) is added to every scatter, so exact fits stay regular.  Groups under
+A small floor (a fixed standard deviation per statistic) is added to every scatter, so exact fits stay regular.  Groups under
 ``min_group`` rows are pooled by language, and such pools under it into one; a last pool still under it, or
 a group of 0 rows, rejects nothing.
 
@@ -35,8 +35,9 @@ from gapseg.llm.common import Scratch, batches, small, table
 COUNTS = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "n_lines", "n_upper")
 # The symbols that are counted, and white space.
 SYMBOLS, SPACES = b"#*$%&|<>", b"\t\n\x0b\x0c\r "
-# Floors in the units of the transformed statistics, in the order of ``vector``.
-FLOORS = (0.15, 0.05, 0.25, 0.20, 0.12)
+# Floors in the units of the transformed statistics, in the order of ``vector``: a fraction of what one word or line makes in
+# a short text.  Each statistic alone can pass the cut by far.
+FLOORS = (0.05, 0.03, 0.10, 0.08, 0.05)
 BINS_PER_OCTAVE = 32
 
 

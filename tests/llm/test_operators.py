@@ -76,6 +76,26 @@ def test_concentration_finds_planted_outliers(spark):
     assert abs(robust_outliers.chi2_quantile(0.975, 2) - 7.3778) < 1e-3
 
 
+def test_each_statistic_alone_rejects(spark):
+    r = random.Random(12)
+    word = lambda n=5: "".join(r.choice("abcdefghijklmnop") for _ in range(n))
+    line = lambda n=12: " ".join(word(r.randint(4, 6)) for _ in range(n))
+    clean = [[line() for _ in range(20)] for _ in range(300)]
+    twice = line(40)
+    planted = [
+        [" ".join(word(15) for _ in range(12)) for _ in range(20)],
+        [x.replace("a", "#") for x in clean[0]],
+        [x for y in clean[1][:10] for x in (y, "read more")],
+        [line(10), twice, line(10), twice, line(100)],
+        [x.upper() for x in clean[2]],
+    ]
+    rows = [(i, "\n".join(x), "en", "s") for i, x in enumerate([*clean, *planted])]
+    got = {x.doc_id: x for x in robust_outliers.quality(spark.createDataFrame(rows, "doc_id long, text string, lang string, source string")).collect()}
+    assert not any(x.base_failed for x in got.values())
+    assert [got[300 + i].kept for i in range(5)] == [False] * 5
+    assert sum(got[i].kept for i in range(300)) >= 294
+
+
 # 2
 
 
