@@ -13,25 +13,21 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from gapseg.llm import fuzzy_lines, lsa_decontam, packing, robust_outliers, shingle_dedup
-from gapseg.llm.common import Scratch, table
+from gapseg.llm.common import ROW, Scratch, numbered, table
 
 ORACLE_SQL = None
 
 
-def _numbered(docs: DataFrame) -> DataFrame:
-    return docs.withColumn("__row", F.monotonically_increasing_id())
-
-
 def _without(docs: DataFrame, gone: DataFrame) -> DataFrame:
-    """Numbered ``docs`` without the rows of ``gone(row)``; its columns as they were."""
-    return docs.join(gone, F.col("__row") == F.col("row"), "left_anti").drop("__row")
+    """Numbered ``docs`` without the rows of ``gone``; its columns as they were."""
+    return docs.join(gone, F.col(ROW) == F.col("__gapseg_gone"), "left_anti").drop(ROW)
 
 
 def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Drops documents that fail the base rules or are robust outliers of their language and source."""
-    rows = _numbered(docs)
-    found = robust_outliers.quality(rows, keep=("__row", "lang", "source"))
-    return _without(rows, found.where(~F.col("kept")).select(F.col("__row").alias("row")))
+    rows = numbered(docs, Scratch(spark, "rows"))
+    found = robust_outliers.quality(rows, keep=(ROW, "lang", "source"))
+    return _without(rows, found.where(~F.col("kept")).select(F.col(ROW).alias("__gapseg_gone")))
 
 
 def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -43,8 +39,8 @@ def line_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Keeps the first document, by id and row, of every group linked by 0.8 of their five-word shingles or more."""
-    rows = _numbered(docs)
-    return _without(rows, shingle_dedup.later_copies(rows, "__row"))
+    rows = numbered(docs, Scratch(spark, "rows"))
+    return _without(rows, shingle_dedup.later_copies(rows, ROW))
 
 
 def decontaminate(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -3,10 +3,15 @@
 from __future__ import annotations
 
 import atexit
+import ctypes
+import functools
+import gc
 import shutil
 import tempfile
 import uuid
 
+import pyarrow as pa
+from pyspark.errors import AnalysisException
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -58,6 +63,39 @@ class Scratch:
             path.getFileSystem(self.spark._jsc.hadoopConfiguration()).delete(path, True)
 
 
+ROW = "__gapseg_row"
+
+
+def numbered(docs: DataFrame, scratch: Scratch) -> DataFrame:
+    """``docs`` with ``ROW`` (names that start with ``__gapseg_`` are the library's own), a struct ``(f, i)`` that names a row in every plan and on every attempt.
+
+    Rows of Parquet files are named by file and place there, whatever the splits.  Other frames are numbered once and saved.
+    """
+    try:
+        named = docs.select("*", F.struct(F.xxhash64("_metadata.file_path").alias("f"), F.col("_metadata.row_index").alias("i")).alias(ROW))
+        if _one_scan(named):
+            return named
+    except AnalysisException:
+        pass
+    return scratch.save(docs.select("*", F.struct(F.lit(0).cast("long").alias("f"), F.monotonically_increasing_id().alias("i")).alias(ROW)))
+
+
+def _one_scan(df: DataFrame) -> bool:
+    """Whether the plan is one file scan under projections and filters, so that no row comes twice."""
+    found = df._jdf.queryExecution().optimizedPlan()
+    while found.children().size() == 1 and found.nodeName() in ("Project", "Filter", "SubqueryAlias"):
+        found = found.children().head()
+    return found.children().size() == 0 and found.nodeName().startswith(("LogicalRelation", "Relation"))
+
+
+def free_name(names: list[str], name: str) -> str:
+    """``name``, with as many trailing underscores as it takes to clash with no column."""
+    taken = {n.lower() for n in names}
+    while name.lower() in taken:
+        name += "_"
+    return name
+
+
 def small(df: DataFrame, most: int) -> list | None:
     """All rows of a frame that has at most ``most`` of them, else None: the check before any broadcast."""
     rows = df.limit(most + 1).collect()
@@ -108,3 +146,24 @@ def batches(column, most: int = 512):
     """Slices of at most ``most`` rows of an Arrow batch, so that Python holds few texts at a time."""
     for at in range(0, column.num_rows, most):
         yield column.slice(at, most)
+
+
+def release() -> None:
+    """Return what this process has freed to the system: workers are reused by later stages, beside the executor's own memory."""
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (OSError, AttributeError):  # another C library
+        pass
+
+
+def tidy(run):
+    """``run`` over batches, then ``release``."""
+
+    @functools.wraps(run)
+    def wrapped(it):
+        yield from run(it)
+        release()
+
+    return wrapped

@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from gapseg.llm.common import batches, table
+from gapseg.llm.common import batches, table, tidy
 
 
 def words_of(text: str | None) -> list[bytes]:
@@ -50,7 +50,7 @@ def document_frequencies(docs: DataFrame, vocabulary: list[bytes], text_col: str
         at = np.flatnonzero(df)
         yield pa.RecordBatch.from_arrays([pa.array(np.append(at, -1)), pa.array(np.append(df[at], n))], names=["w", "n"])
 
-    rows = docs.select(text_col).mapInArrow(run, "w long, n long").groupBy("w").agg(F.sum("n").alias("n")).collect()
+    rows = docs.select(text_col).mapInArrow(tidy(run), "w long, n long").groupBy("w").agg(F.sum("n").alias("n")).collect()
     df = np.zeros(len(known))
     total = 0
     for r in rows:
@@ -266,7 +266,7 @@ def find_leaks(
                     if rows:
                         yield pa.RecordBatch.from_pandas(pd.DataFrame(rows, columns=["doc_id", "item_id", "lcs", "item_words", "cosine", "start"]), preserve_index=False)
 
-        out = out.unionByName(docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(run, schema))
+        out = out.unionByName(docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(tidy(run), schema))
     return out
 
 
@@ -284,7 +284,7 @@ def drop_leaked(
                 for b in batches(batch):
                     yield b.filter(pa.array([not sent.value.leaks(words_of(t.as_py()), **opts) for t in b.column(at)], pa.bool_()))
 
-        docs = docs.mapInArrow(run, schema)
+        docs = docs.mapInArrow(tidy(run), schema)
     return docs
 
 

@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from gapseg.llm.common import batches, table
+from gapseg.llm.common import batches, table, tidy
 
 # The pre-token pattern of the byte-level vocabulary, written for the characters below.
 LETTERS = "A-Za-zªµºÀ-ÖØ-öø-ſ"
@@ -194,7 +194,7 @@ def pack(
         if out:
             yield flush()
 
-    return docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(run, schema)
+    return docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(tidy(run), schema)
 
 
 

@@ -30,7 +30,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from gapseg.llm.common import Scratch, batches, small, table
+from gapseg.llm.common import Scratch, batches, small, table, tidy
 
 COUNTS = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "n_lines", "n_upper")
 # The symbols that are counted, and white space.
@@ -84,7 +84,7 @@ def statistics(docs: DataFrame, text_col: str = "text", keep: tuple[str, ...] =
                 arrays = [b.column(i) for i in range(b.num_columns - 1)] + [pa.array(rows[:, i]) for i in range(len(COUNTS))]
                 yield pa.RecordBatch.from_arrays(arrays, names=[*keep, *COUNTS])
 
-    return docs.select(*keep, F.col(text_col).alias("__text")).mapInArrow(run, schema)
+    return docs.select(*keep, F.col(text_col).alias("__text")).mapInArrow(tidy(run), schema)
 
 
 def vector() -> list:

@@ -22,7 +22,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from gapseg.llm.common import Scratch, batches, components
+from gapseg.llm.common import Scratch, batches, components, tidy
 
 SHINGLE, SEED = 5, 42
 
@@ -62,14 +62,14 @@ def prefixes(docs: DataFrame, row_col: str, id_col: str, text_col: str, k: int,
                 arrays = [b.column(0), b.column(1), pa.array(c), pa.array([len(s) for s in sets], pa.int64()), pa.array(heads, pa.list_(pa.int64()))]
                 yield pa.RecordBatch.from_arrays(arrays, names=["id", "row", "c", "n", "q"])
 
-    return docs.select(F.col(id_col).alias("id"), F.col(row_col).alias("row"), F.col(text_col).alias("t")).mapInArrow(run, f"id {kind}, row long, c long, n long, q array<long>")
+    return docs.select(F.col(id_col).alias("id"), F.col(row_col).alias("row"), F.col(text_col).alias("t")).mapInArrow(tidy(run), f"id {kind}, row {docs.schema[row_col].dataType.simpleString()}, c long, n long, q array<long>")
 
 
 def verified(pairs: DataFrame, docs: DataFrame, classes: DataFrame, scratch: Scratch, row_col: str, text_col: str, k: int, similarity: float) -> DataFrame:
     """Pairs of classes that reach the similarity; a class is read at its first row."""
     keys = pairs.select(F.col("a").alias("key")).union(pairs.select("b")).distinct()
     want = classes.join(keys, F.col("c") == F.col("key")).select("c", F.col("first.row").alias("r"))
-    texts = scratch.save(docs.select(row_col, F.col(text_col).alias("t")).join(want, F.col(row_col) == F.col("r")).select("c", "t"))
+    texts = scratch.save(docs.select(F.col(row_col).alias("at"), F.col(text_col).alias("t")).join(want, F.col("at") == F.col("r")).select("c", "t"))
     both = pairs.join(texts.select(F.col("c").alias("cb"), F.col("t").alias("tb")), F.col("b") == F.col("cb"))
     both = both.join(texts.select(F.col("c").alias("ca"), F.col("t").alias("ta")), F.col("a") == F.col("ca")).select("a", "b", "ta", "tb")
 
@@ -84,7 +84,7 @@ def verified(pairs: DataFrame, docs: DataFrame, classes: DataFrame, scratch: Scr
                     keep.append(alike(left, shingles(tb.as_py(), k), similarity))
                 yield x.select([0, 1]).filter(pa.array(keep, pa.bool_()))
 
-    return scratch.save(both.mapInArrow(run, "a long, b long"))
+    return scratch.save(both.mapInArrow(tidy(run), "a long, b long"))
 
 
 def links(prints: DataFrame, classes: DataFrame, docs: DataFrame, scratch: Scratch, row_col: str, text_col: str, k: int, similarity: float) -> DataFrame:
@@ -112,7 +112,7 @@ def links(prints: DataFrame, classes: DataFrame, docs: DataFrame, scratch: Scrat
 
 
 def later_copies(docs: DataFrame, row_col: str, id_col: str = "doc_id", text_col: str = "text", k: int = SHINGLE, similarity: float = 0.8) -> DataFrame:
-    """``row`` of every document of a group but the first, by id and row."""
+    """``__gapseg_gone``: the row of every document of a group but the first, by id and row."""
     scratch = Scratch(docs.sparkSession, "shingles")
     prints = scratch.save(prefixes(docs, row_col, id_col, text_col, k, similarity))
     classes = scratch.save(prints.groupBy("c").agg(F.min(F.struct("id", "row")).alias("first")))
@@ -120,4 +120,4 @@ def later_copies(docs: DataFrame, row_col: str, id_col: str = "doc_id", text_col
     rooted = scratch.save(classes.join(roots, F.col("c") == F.col("node"), "left").select("c", "first", F.coalesce("root", "c").alias("g")))
     heads = rooted.groupBy(F.col("g").alias("gg")).agg(F.min("first").alias("head"))
     named = rooted.join(heads, F.col("g") == F.col("gg")).select(F.col("c").alias("cc"), F.col("head.row").alias("head"))
-    return prints.select("c", "row").join(named, F.col("c") == F.col("cc")).where("row <> head").select("row")
+    return prints.select("c", "row").join(named, F.col("c") == F.col("cc")).where("row <> head").select(F.col("row").alias("__gapseg_gone"))

@@ -22,7 +22,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from gapseg.llm.common import Scratch, batches, components, table
+from gapseg.llm.common import Scratch, batches, components, table, tidy
 
 SHINGLE, SEED = 4, 42
 
@@ -54,7 +54,7 @@ def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
                 values = np.array([fingerprint(t.as_py(), words_per_shingle) for t in b.column(1)], dtype=np.uint64)
                 yield pa.RecordBatch.from_arrays([b.column(0), pa.array(values.view(np.int64))], names=["doc_id", "fp"])
 
-    return docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(run, f"doc_id {kind}, fp long")
+    return docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(tidy(run), f"doc_id {kind}, fp long")
 
 
 def links(classes: DataFrame, radius: int = 4, segments: int = 3) -> DataFrame:

@@ -8,9 +8,11 @@ import zlib
 
 import numpy as np
 import pytest
+import xxhash
 from pyspark.sql import functions as F
 
 import corpus_pipeline
+from gapseg.llm.common import Scratch, numbered
 from gapseg.llm import fuzzy_lines, hilbert, html_blocks, katz, lsa_decontam, packing, robust_outliers, secret_scan, simhash_dedup, trie_tokens
 
 SF = "/root/testdata/sf0.001"
@@ -341,14 +343,40 @@ def test_markov_ratio_held_out(docs, texts):
 # 8
 
 
-def test_line_simhash_forms_agree(spark):
+def slow_print(words):
+    """Bits that more than half of the words' weight has."""
+    bits, weights = [xxhash.xxh64_intdigest(w.encode(), 42) for w in words], [min(15, len(w.encode())) for w in words]
+    found = sum(1 << j for j in range(64) if 2 * sum(x for h, x in zip(bits, weights) if h >> j & 1) > sum(weights))
+    return found - (1 << 64) if found >> 63 else found
+
+
+def test_line_rows_equal_brute_force(spark):
     r = random.Random(2)
-    words = ["".join(r.choice("abcdefgh") for _ in range(4)) for _ in range(300)]
-    rows = [(i, " ".join(r.choice(words) for _ in range(n))) for i, n in enumerate((5, 9, 63, 127, 128, 400))]
-    df = spark.createDataFrame(rows, "doc_id long, text string").withColumn("__rid", F.monotonically_increasing_id())
-    got = {x.id: x.fp for x in fuzzy_lines.line_rows(df, "doc_id", "text", 2).collect()}
-    want = {x.doc_id: x.f for x in df.select("doc_id", fuzzy_lines.simhash(F.array_distinct(F.split("text", " "))).alias("f")).collect()}
-    assert got == want
+    words = ["".join(r.choice("abcdéfgh") for _ in range(r.randint(1, 20))) for _ in range(300)]
+    lines = [[r.choice(words) for _ in range(n)] for n in (1, 2, 9, 10, 11, 64, 128, 999, 1000, 1001, 2500, 20_000)]
+    df = spark.createDataFrame([(i, " \t" + "\u3000 ".join(x).upper() + "\n\n ") for i, x in enumerate(lines)], "doc_id long, text string")
+    scratch = Scratch(spark, "t")
+    got = {x.id: x for x in fuzzy_lines.line_rows(numbered(df, scratch), scratch, "doc_id", "text", 1).collect()}
+    for i, x in enumerate(lines):
+        assert (got[i].fp, got[i].len, got[i].pos) == (slow_print(x), len(" ".join(x)), 0)
+        # Short lines give a key for each word, long ones at most 14.
+        keys = sum(got[i][f"w{j}"] is not None for j in range(14))
+        assert keys == len(x) if len(x) <= 10 else keys == 14 if len(x) > 200 else 0 < keys <= 14
+
+
+def test_anchored_edits_bound_the_distance(spark):
+    r = random.Random(5)
+    pool = ["".join(r.choice("abcd") for _ in range(r.randint(1, 6))) for _ in range(60)]
+    rows = []
+    for _ in range(150):
+        a = [r.choice(pool) for _ in range(r.randint(1, 30))]
+        b = [w for w in a if r.random() > 0.1]
+        b.insert(r.randrange(len(b) + 1), r.choice(pool))
+        rows.append((a, b, edits(" ".join(a), " ".join(b))))
+    df = spark.createDataFrame(rows, "a array<string>, b array<string>, d int")
+    df = df.select("d", "a", "b", fuzzy_lines.signs(F.col("a")).alias("sa"), fuzzy_lines.signs(F.col("b")).alias("sb"))
+    got = df.select("d", fuzzy_lines.through_anchors("a", "b", "sa", "sb", "100000").alias("u")).collect()
+    assert all(x.u >= x.d for x in got) and sum(x.u == x.d for x in got) > 0.7 * len(got)
 
 
 def test_fuzzy_lines(spark):
@@ -358,11 +386,13 @@ def test_fuzzy_lines(spark):
     near = line[0].replace(line[0].split()[7], "changed")
     rows = [(2, line[0] + "\nshort one\n" + line[1]), (1, near + "\nshort one\n" + line[2]), (3, line[1].upper() + "  \n" + line[3]), (4, line[3] + "\n" + line[3]), (None, None), (5, "")]
     rows += [(10 + i, x) for i, x in enumerate(line[4:])]
-    df = spark.createDataFrame(rows, "doc_id long, text string").withColumn("k", F.lit(7)).withColumn("pos", F.lit(8))
-    out = {x.doc_id: x for x in fuzzy_lines.dedup_lines(df, radius=16).collect()}
-    assert out[1].text == near + "\nshort one\n" + line[2] and out[1].k == 7 and out[1].pos == 8
-    assert out[2].text in ("short one\n" + line[1], line[0] + "\nshort one\n" + line[1])
-    assert out[3].text == line[3] and out[4].text == "" and out[4].n_removed == 2
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    for name in ("k", "pos", "rid", "row", "r", "lines", "n", "q", "N_LINES", "n_removed"):
+        df = df.withColumn(name, F.lit(7))
+    out = {x.doc_id: x for x in fuzzy_lines.dedup_lines(df).collect()}
+    assert out[1].text == near + "\nshort one\n" + line[2] and all(out[1][n] == 7 for n in df.columns[2:])
+    assert out[2].text == "short one\n" + line[1] and (out[2]["n_lines_"], out[2]["n_removed_"]) == (3, 1)
+    assert out[3].text == line[3] and out[4].text == "" and out[4]["n_removed_"] == 2
     assert out[None].text is None and out[5].text == ""
     assert all(out[10 + i].text == x for i, x in enumerate(line[4:]))
     assert fuzzy_lines.dedup_lines(df.limit(0)).count() == 0
@@ -370,6 +400,22 @@ def test_fuzzy_lines(spark):
     assert len(same) == len(ODD) and sorted(x.text for x in same if x.doc_id == 1) == ["", "a b c d e f"]
 
 
+def test_fuzzy_lines_of_a_hot_window(spark):
+    """Lines that all hold one rare run: the groups are the same however many lines a bucket may hold before it is split."""
+    r = random.Random(9)
+    word = lambda: "".join(r.choice("abcdefghijklmnop") for _ in range(r.randint(3, 8)))
+    lines = []
+    for _ in range(25):
+        base = [word() for _ in range(14)]
+        for _ in range(3):
+            at = r.randrange(14)
+            lines.append(" ".join(["extraordinarily commonplace"] + [word() if i == at else w for i, w in enumerate(base)]))
+    df = spark.createDataFrame(list(enumerate(lines)), "doc_id long, text string")
+    for most in (4, 256):
+        gone = {x.doc_id for x in fuzzy_lines.dedup_lines(df, most=most).collect() if x.n_removed}
+        assert gone == {i for i in range(len(lines)) if i % 3}
+
+
 def edits(a, b):
     row = list(range(len(b) + 1))
     for i, x in enumerate(a, 1):

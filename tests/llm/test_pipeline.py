@@ -2,8 +2,10 @@
 
 import random
 
+from pyspark.sql import functions as F
+
 import corpus_pipeline
-from gapseg.llm.common import table
+from gapseg.llm.common import ROW, Scratch, numbered, table
 
 SF = "/root/testdata/sf0.001"
 
@@ -45,3 +47,44 @@ def test_near_dedup_equals_brute_force(spark):
     df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
     got = {x.doc_id for x in corpus_pipeline.near_dedup(spark, df, "").collect()}
     assert got == {i for i, g in enumerate(group) if g == i} and len(got) < 40
+
+
+ODD = [(1, "a b c d e f\nx", "en", "s"), (1, "a b c d e f\nx", "en", "s"), (None, None, None, None), (3, "", "en", None), (4, " \n\t ", None, "s"), (5, "x", "en", "s"), (6, "word " * 9000, "fr", "s")]
+
+
+def test_odd_rows_pass_every_stage(spark, tmp_path):
+    """Nulls, repeated rows, empty and very long texts, and columns named as those inside."""
+    docs = spark.createDataFrame(ODD, "doc_id long, text string, lang string, source string").withColumn("n_chars", F.char_length("text"))
+    for name in ("row", "rid", "k", "n_lines", "n_removed", "d2", "kept", "c", "fp", "id", "w"):
+        docs = docs.withColumn(name, F.lit(3))
+    for i, (name, stage) in enumerate(corpus_pipeline.STAGES):
+        out = stage(spark, docs, SF)
+        if i == len(corpus_pipeline.STAGES) - 1:
+            assert out.where("doc_id = 6").count() > 0 and out.where("doc_id is null").count() == 1
+            break
+        assert out.columns == docs.columns, name
+        kept = sorted((x.doc_id or 0, x.text or "") for x in out.collect())
+        if name == "quality_rules":
+            assert kept == []
+        if name == "line_dedup":
+            assert kept == [(0, ""), (1, ""), (1, "a b c d e f\nx"), (3, ""), (4, " \n\t "), (5, ""), (6, "word " * 9000)]
+        if name == "near_dedup":
+            assert kept == [(0, ""), (1, ODD[0][1]), (5, "x"), (6, ODD[-1][1])]
+        if name == "decontaminate":
+            assert len(kept) == len(ODD)
+
+
+def test_rows_keep_their_names_when_dealt_anew(spark, tmp_path):
+    """A frame that no file scan names is numbered once; a file's rows are named by place, whatever the splits."""
+    docs = table(spark, SF, "documents")
+    want = sorted(x.doc_id for x in corpus_pipeline.near_dedup(spark, docs, SF).collect())
+    dealt = docs.repartition(7, F.rand(3))
+    assert sorted(x.doc_id for x in corpus_pipeline.near_dedup(spark, dealt, SF).collect()) == want
+    before = spark.conf.get("spark.sql.files.maxPartitionBytes")
+    names = lambda: {x.doc_id: x[ROW] for x in numbered(docs, Scratch(spark, "t")).select("doc_id", ROW).collect()}
+    try:
+        first = names()
+        spark.conf.set("spark.sql.files.maxPartitionBytes", "50k")
+        assert names() == first
+    finally:
+        spark.conf.set("spark.sql.files.maxPartitionBytes", before)
