@@ -137,6 +137,17 @@ def components(edges: DataFrame, scratch: Scratch, most_rounds: int = 60) -> Dat
     return roots.unionByName(now.select(F.col("b").alias("node"), F.col("b").alias("root")).distinct())
 
 
+def apart(pairs: DataFrame, roots: DataFrame | None, names: tuple[str, str] | None = None) -> DataFrame:
+    """Pairs whose ends lie in different components, with their roots if names are given."""
+    if roots is None:
+        return pairs
+    of = lambda end, root: roots.select(F.col("node").alias(f"n_{end}"), F.col("root").alias(root))
+    ra, rb = names or ("r_a", "r_b")
+    found = pairs.join(of("a", ra), F.col("a") == F.col("n_a"), "left").join(of("b", rb), F.col("b") == F.col("n_b"), "left")
+    found = found.withColumns({ra: F.coalesce(ra, "a"), rb: F.coalesce(rb, "b")}).where(F.col(ra) != F.col(rb))
+    return found.select(*pairs.columns, *(names or ()))
+
+
 def ascii_lower(c: Column) -> Column:
     """A-Z to a-z, nothing else."""
     return F.translate(c, "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")

@@ -1,11 +1,16 @@
-"""Near-duplicate documents by the Jaccard similarity of their word shingles, exact at the cut.
+"""Near-duplicate documents by the Jaccard similarity of their word shingles: multi-index hashing, then least shingles.
 
-A text is the set of its shingles' 64-bit hashes; equal sets are one class.  Of two sets with a similarity of at least
-``similarity``, each has one of the shared shingles among its ``n - ceil(similarity * n) + 1`` least, whatever the order, so
-a join on those prefixes meets every pair.  Shingles of five words are rare, so the hash itself is the order.
+A text is the set of its shingles' 64-bit hashes; equal sets are one class.  Classes meet in two ways:
 
-In a bucket every member is first verified against the bucket's first class, only members that fail meet the others, as in
-:mod:`fuzzy_lines`.  Verification counts the shingles of both texts, so no link rests on a sketch.
+* by operator 4: SimHash fingerprints of the shingles within a few bits, from the Hamming balls of their segments;
+* as four bits reach only very close copies, by their ``LEAST`` least hashes: of sets with a similarity J a part of about
+  (1 - J) ** LEAST shares none of them, 4e-9 at the cut of 0.8; smaller sets hold more than a prefix filter needs.
+
+In a bucket every member is first verified against the bucket's first class.  Members that hang together with it are done;
+the others meet those of other components, the likest pair of two components first, the rest only if the two are still apart.
+
+Verification never rests on a sketch: it counts the shingles of both texts.  But texts are only fetched for pairs whose
+``SKETCH`` least hashes leave the similarity open, four standard errors about the estimate.
 
 Defined results: texts of fewer words than a shingle are one shingle; texts without words, null ones too, are one class;
 an empty table gives no rows.
@@ -13,35 +18,33 @@ an empty table gives no rows.
 
 from __future__ import annotations
 
-import math
-
 import numpy as np
 import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql.window import Window
 
-from gapseg.llm.common import Scratch, batches, components, tidy
+from gapseg.llm import simhash_dedup
+from gapseg.llm.common import Scratch, apart, batches, components, tidy
 
 SHINGLE, SEED = 5, 42
+LEAST, SKETCH = 12, 128
 
 
 def shingles(text: str | None, k: int = SHINGLE) -> np.ndarray:
     """Sorted distinct hashes of the text's shingles."""
-    words = (text or "").encode("utf-8", "surrogatepass").lower().split()
-    if not words:
-        return np.empty(0, np.uint64)
-    joined, k = b" ".join(words), min(k, len(words))
-    ends = np.cumsum([len(w) + 1 for w in words])
-    starts = np.concatenate(([0], ends[:-1]))[: len(words) - k + 1].tolist()
-    stops, digest = (ends[k - 1 :] - 1).tolist(), xxhash.xxh64_intdigest
-    return np.unique(np.fromiter((digest(joined[a:b], SEED) for a, b in zip(starts, stops)), dtype=np.uint64, count=len(stops)))
+    return np.unique(simhash_dedup.shingle_hashes(text, k))
 
 
-def least_common(n: int, similarity: float) -> int:
-    """Shared shingles that a set of ``n`` needs to reach the similarity with any other."""
-    return math.ceil(similarity * n - 1e-9)
+def open_(a: np.ndarray, b: np.ndarray, similarity: float) -> float:
+    """Estimated similarity of two sets from their least hashes, or -1 if it lies four standard errors under the cut."""
+    top = min(a[-1] if len(a) == SKETCH else np.uint64(2**64 - 1), b[-1] if len(b) == SKETCH else np.uint64(2**64 - 1)) if len(a) and len(b) else 0
+    a, b = a[a <= top], b[b <= top]
+    common = len(np.intersect1d(a, b, assume_unique=True))
+    either = len(a) + len(b) - common
+    if common < similarity * either - 4 * np.sqrt(similarity * (1 - similarity) * either):
+        return -1.0
+    return common / max(either, 1)
 
 
 def alike(a: np.ndarray, b: np.ndarray, similarity: float) -> bool:
@@ -49,20 +52,41 @@ def alike(a: np.ndarray, b: np.ndarray, similarity: float) -> bool:
     return common >= similarity * (len(a) + len(b) - common) - 1e-9
 
 
-def prefixes(docs: DataFrame, row_col: str, id_col: str, text_col: str, k: int, similarity: float) -> DataFrame:
-    """``id, row, c, n, q``: class (hash of the whole set), number of shingles and the prefix."""
-    kind = docs.schema[id_col].dataType.simpleString()
+def sketches(docs: DataFrame, row_col: str, id_col: str, text_col: str, k: int) -> DataFrame:
+    """``id, row, c, n, fp, q``: class (hash of the whole set), number of shingles, fingerprint and least hashes."""
+    kinds = [docs.schema[x].dataType.simpleString() for x in (id_col, row_col)]
 
     def run(it):
         for batch in it:
             for b in batches(batch):
-                sets = [shingles(t.as_py(), k) for t in b.column(2)]
+                every = [simhash_dedup.shingle_hashes(t.as_py(), k) for t in b.column(2)]
+                prints = np.array([simhash_dedup.majority(x) for x in every], np.uint64).view(np.int64)
+                sets = [np.unique(x) for x in every]
                 c = np.array([xxhash.xxh64_intdigest(s.tobytes(), SEED) for s in sets], np.uint64).view(np.int64)
-                heads = [s[: len(s) - least_common(len(s), similarity) + 1].view(np.int64) for s in sets]
-                arrays = [b.column(0), b.column(1), pa.array(c), pa.array([len(s) for s in sets], pa.int64()), pa.array(heads, pa.list_(pa.int64()))]
-                yield pa.RecordBatch.from_arrays(arrays, names=["id", "row", "c", "n", "q"])
+                heads = [s[:SKETCH].view(np.int64) for s in sets]
+                arrays = [b.column(0), b.column(1), pa.array(c), pa.array([len(s) for s in sets], pa.int64()), pa.array(prints), pa.array(heads, pa.list_(pa.int64()))]
+                yield pa.RecordBatch.from_arrays(arrays, names=["id", "row", "c", "n", "fp", "q"])
+
+    return docs.select(F.col(id_col).alias("id"), F.col(row_col).alias("row"), F.col(text_col).alias("t")).mapInArrow(
+        tidy(run), f"id {kinds[0]}, row {kinds[1]}, c long, n long, fp long, q array<long>"
+    )
 
-    return docs.select(F.col(id_col).alias("id"), F.col(row_col).alias("row"), F.col(text_col).alias("t")).mapInArrow(tidy(run), f"id {kind}, row {docs.schema[row_col].dataType.simpleString()}, c long, n long, q array<long>")
+
+def left_open(pairs: DataFrame, classes: DataFrame, scratch: Scratch, similarity: float) -> DataFrame:
+    """``a, b, e``: pairs whose sizes and sketches leave the similarity open, with the estimate; a saved table."""
+    of = lambda end: classes.select(F.col("c").alias(f"c{end}"), F.col("n").alias(f"n{end}"), F.col("q").alias(f"q{end}"))
+    both = pairs.join(of("a"), F.col("a") == F.col("ca")).join(of("b"), F.col("b") == F.col("cb"))
+    both = both.where(F.least("na", "nb") >= F.lit(similarity) * F.greatest("na", "nb") - 1e-9).select("a", "b", "qa", "qb")
+
+    def run(it):
+        for batch in it:
+            for x in batches(batch):
+                qa, qb = ([v.values.to_numpy().view(np.uint64) for v in x.column(i)] for i in (2, 3))
+                e = np.array([open_(u, v, similarity) for u, v in zip(qa, qb)])
+                found = pa.RecordBatch.from_arrays([x.column(0), x.column(1), pa.array(e, pa.float64())], names=["a", "b", "e"])
+                yield found.filter(pa.array(e >= 0))
+
+    return scratch.save(both.mapInArrow(tidy(run), "a long, b long, e double"))
 
 
 def verified(pairs: DataFrame, docs: DataFrame, classes: DataFrame, scratch: Scratch, row_col: str, text_col: str, k: int, similarity: float) -> DataFrame:
@@ -87,37 +111,57 @@ def verified(pairs: DataFrame, docs: DataFrame, classes: DataFrame, scratch: Scr
     return scratch.save(both.mapInArrow(tidy(run), "a long, b long"))
 
 
-def links(prints: DataFrame, classes: DataFrame, docs: DataFrame, scratch: Scratch, row_col: str, text_col: str, k: int, similarity: float) -> DataFrame:
+def links(classes: DataFrame, docs: DataFrame, scratch: Scratch, row_col: str, text_col: str, k: int, similarity: float, radius: int) -> DataFrame:
     """Verified pairs ``(a, b)`` of classes that connect every group."""
     c = F.col
-    of = classes.select(c("c").alias("cc"), c("first.row").alias("r"))
-    rows = prints.join(of, (c("c") == c("cc")) & (c("row") == c("r"))).select("c", "n", F.explode("q").alias("q"))
-    near = lambda m, n: F.least(m, n) >= F.lit(similarity) * F.greatest(m, n) - 1e-9
-    by = Window.partitionBy("q")
-    met = rows.withColumn("f", F.first(F.struct("c", "n")).over(by.orderBy("c"))).withColumn("size", F.count("*").over(by)).where("c <> f.c")
-    met = met.select("q", "c", "n", c("f.c").alias("fc"), near(c("n"), c("f.n")).alias("like"), "size")
-    met = scratch.save(met.where(c("like") | (c("size") > 2)))
-    first = scratch.save(met.where("like").select(c("fc").alias("a"), c("c").alias("b")).distinct())
-    passed = verified(first, docs, classes, scratch, row_col, text_col, k, similarity)
-    done = passed.select(c("a").alias("pa"), c("b").alias("pb"))
-    unlike = met.where(~c("like") & (c("size") > 2)).select("q", "c", "n", F.lit(False).alias("solved"))
-    tried = met.where(c("like") & (c("size") > 2)).join(done, (c("fc") == c("pa")) & (c("c") == c("pb")), "left")
-    state = unlike.unionByName(tried.select("q", "c", "n", c("pa").isNotNull().alias("solved")))
-    others = state.select(c("q").alias("q2"), c("c").alias("c2"), c("n").alias("n2"), "solved")
-    pairs = state.where(~c("solved")).drop("solved").join(others, (c("q") == c("q2")) & (c("c") != c("c2")) & (c("solved") | (c("c") < c("c2"))) & near(c("n"), c("n2")))
-    more = scratch.save(pairs.select(F.least("c", "c2").alias("a"), F.greatest("c", "c2").alias("b")).distinct())
-    rest = verified(more, docs, classes, scratch, row_col, text_col, k, similarity)
-    scratch.drop(met, first, more)
-    return passed.unionByName(rest)
-
-
-def later_copies(docs: DataFrame, row_col: str, id_col: str = "doc_id", text_col: str = "text", k: int = SHINGLE, similarity: float = 0.8) -> DataFrame:
+
+    def verify(pairs, before):
+        found = verified(pairs, docs, classes, scratch, row_col, text_col, k, similarity)
+        return found if before is None else scratch.save(found.unionByName(before))
+
+    def rooted(pairs):
+        return scratch.save(components(pairs, scratch))
+
+    # Operator 4: fingerprints within the radius, and classes of one fingerprint.
+    prints = scratch.save(classes.groupBy("fp").agg(F.min("c").alias("least")))
+    of = lambda end: prints.select(c("fp").alias(f"f{end}"), c("least").alias(f"l{end}"))
+    near = simhash_dedup.links(prints.select("fp"), radius).distinct().join(of("a"), c("a") == c("fa")).join(of("b"), c("b") == c("fb"))
+    same = classes.join(of("a"), c("fp") == c("fa")).where("c <> la").select(c("la").alias("a"), c("c").alias("b"))
+    pairs = near.select(F.least("la", "lb").alias("a"), F.greatest("la", "lb").alias("b")).distinct().unionByName(same)
+    passed = verify(left_open(pairs, classes, scratch, similarity).select("a", "b"), None)
+    roots = rooted(passed)
+    # Least hashes: each member against the first of its bucket.
+    rows = classes.select("c", F.explode(F.slice("q", 1, LEAST)).alias("q"))
+    heads = rows.groupBy(c("q").alias("h")).agg(F.min("c").alias("f"), F.count("*").alias("m")).where("m > 1")
+    met = scratch.save(rows.join(heads, c("q") == c("h")).where("c <> f").select("q", "c", "f", "m"))
+    stars = apart(met.select(c("f").alias("a"), c("c").alias("b")).distinct(), roots)
+    passed = verify(left_open(stars, classes, scratch, similarity).select("a", "b"), passed)
+    roots = rooted(passed)
+    # What does not hang together with the first meets the other components of the bucket.
+    of = lambda node, root: roots.select(c("node").alias(node), c("root").alias(root))
+    state = met.where("m > 2").join(of("cn", "g"), c("c") == c("cn"), "left").join(of("fn", "fg"), c("f") == c("fn"), "left")
+    state = state.join(classes.select(c("c").alias("k"), "n"), c("c") == c("k"))
+    state = scratch.save(state.select("q", "c", "n", F.coalesce("g", "c").alias("g"), (F.coalesce("g", "c") == F.coalesce("fg", "f")).alias("solved")))
+    others = state.select(c("q").alias("q2"), c("c").alias("c2"), c("n").alias("n2"), c("g").alias("g2"), c("solved").alias("solved2"))
+    like = F.least("n", "n2") >= F.lit(similarity) * F.greatest("n", "n2") - 1e-9
+    rest = state.where(~c("solved")).join(others, (c("q") == c("q2")) & (c("g") != c("g2")) & (c("solved2") | (c("c") < c("c2"))) & like)
+    rest = left_open(rest.select(F.least("c", "c2").alias("a"), F.greatest("c", "c2").alias("b")).distinct(), classes, scratch, similarity)
+    ends = apart(rest, roots, ("ra", "rb"))
+    best = ends.groupBy(F.least("ra", "rb").alias("x"), F.greatest("ra", "rb").alias("y")).agg(F.max(F.struct("e", "a", "b")).alias("best"))
+    passed = verify(best.select("best.a", "best.b"), passed)
+    return verify(apart(rest.select("a", "b"), rooted(passed)), passed)
+
+
+def later_copies(
+    docs: DataFrame, row_col: str, id_col: str = "doc_id", text_col: str = "text", k: int = SHINGLE, similarity: float = 0.8, radius: int = 4
+) -> DataFrame:
     """``__gapseg_gone``: the row of every document of a group but the first, by id and row."""
-    scratch = Scratch(docs.sparkSession, "shingles")
-    prints = scratch.save(prefixes(docs, row_col, id_col, text_col, k, similarity))
-    classes = scratch.save(prints.groupBy("c").agg(F.min(F.struct("id", "row")).alias("first")))
-    roots = components(links(prints, classes, docs, scratch, row_col, text_col, k, similarity), scratch)
-    rooted = scratch.save(classes.join(roots, F.col("c") == F.col("node"), "left").select("c", "first", F.coalesce("root", "c").alias("g")))
-    heads = rooted.groupBy(F.col("g").alias("gg")).agg(F.min("first").alias("head"))
-    named = rooted.join(heads, F.col("g") == F.col("gg")).select(F.col("c").alias("cc"), F.col("head.row").alias("head"))
-    return prints.select("c", "row").join(named, F.col("c") == F.col("cc")).where("row <> head").select(F.col("row").alias("__gapseg_gone"))
+    scratch, c = Scratch(docs.sparkSession, "shingles"), F.col
+    found = scratch.save(sketches(docs, row_col, id_col, text_col, k))
+    firsts = found.groupBy(c("c").alias("k")).agg(F.min(F.struct("id", "row")).alias("first"))
+    classes = scratch.save(found.join(firsts, (c("c") == c("k")) & (c("row") == c("first.row"))).select("c", "n", "fp", "q", "first"))
+    roots = components(links(classes, docs, scratch, row_col, text_col, k, similarity, radius), scratch)
+    rooted = scratch.save(classes.select("c", "first").join(roots, c("c") == c("node"), "left").select("c", "first", F.coalesce("root", "c").alias("g")))
+    heads = rooted.groupBy(c("g").alias("gg")).agg(F.min("first").alias("head"))
+    named = rooted.join(heads, c("g") == c("gg")).select(c("c").alias("cc"), c("head.row").alias("head"))
+    return found.select("c", "row").join(named, c("c") == c("cc")).where("row <> head").select(c("row").alias("__gapseg_gone"))

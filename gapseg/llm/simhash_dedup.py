@@ -27,16 +27,20 @@ from gapseg.llm.common import Scratch, batches, components, table, tidy
 SHINGLE, SEED = 4, 42
 
 
-def fingerprint(text: str | None, words_per_shingle: int = SHINGLE) -> int:
-    """64 bits; a bit is set if more than half of the shingles' XXH64 values have it."""
+def shingle_hashes(text: str | None, words_per_shingle: int = SHINGLE) -> np.ndarray:
+    """XXH64 of each shingle in turn, repeats included; a text of fewer words is one shingle."""
     words = (text or "").encode("utf-8", "surrogatepass").lower().split()
     if not words:
-        return 0
+        return np.empty(0, "<u8")
     joined, k = b" ".join(words), min(words_per_shingle, len(words))
     ends = np.cumsum([len(w) + 1 for w in words])
     starts = np.concatenate(([0], ends[:-1]))[: len(words) - k + 1].tolist()
     stops, digest = (ends[k - 1 :] - 1).tolist(), xxhash.xxh64_intdigest
-    values = np.fromiter((digest(joined[a:b], SEED) for a, b in zip(starts, stops)), dtype="<u8", count=len(stops))
+    return np.fromiter((digest(joined[a:b], SEED) for a, b in zip(starts, stops)), dtype="<u8", count=len(stops))
+
+
+def majority(values: np.ndarray) -> int:
+    """64 bits; a bit is set if more than half of the values have it."""
     counts = np.zeros(64, dtype=np.int64)
     for at in range(0, len(values), 16384):
         part = values[at : at + 16384]
@@ -44,6 +48,11 @@ def fingerprint(text: str | None, words_per_shingle: int = SHINGLE) -> int:
     return int(np.packbits(counts * 2 > len(values), bitorder="little").view("<u8")[0])
 
 
+def fingerprint(text: str | None, words_per_shingle: int = SHINGLE) -> int:
+    """The majority bits of the shingles' XXH64 values."""
+    return majority(shingle_hashes(text, words_per_shingle))
+
+
 def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", words_per_shingle: int = SHINGLE) -> DataFrame:
     """``(doc_id, fp)`` with fp as a signed long."""
     kind = docs.schema[id_col].dataType.simpleString()
