@@ -42,7 +42,8 @@ def shared_dir(spark: SparkSession) -> str:
 class Scratch:
     """Written tables that cut lineage; every one lies in the shared folder.
 
-    ``save`` writes a frame as Parquet and reads it back, ``drop`` removes tables that no later plan reads.
+    ``save`` writes a frame as Parquet and reads it back, ``drop`` removes tables that no later plan reads.  The shuffle files
+    of written plans go when the driver collects its garbage, so every few tables it is asked to.
     """
 
     def __init__(self, spark: SparkSession, tag: str):
@@ -54,6 +55,9 @@ class Scratch:
         (df.write.partitionBy(by) if by else df.write).parquet(path)
         out = self.spark.read.schema(df.schema).parquet(path)
         out.scratch_path = path
+        if self.n % 4 == 0:
+            gc.collect()
+            self.spark._jvm.System.gc()
         return out
 
     def drop(self, *frames: DataFrame) -> None:
