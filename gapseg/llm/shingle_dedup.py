@@ -128,14 +128,12 @@ def links(classes: DataFrame, docs: DataFrame, scratch: Scratch, row_col: str, t
     near = simhash_dedup.links(prints.select("fp"), radius).distinct().join(of("a"), c("a") == c("fa")).join(of("b"), c("b") == c("fb"))
     same = classes.join(of("a"), c("fp") == c("fa")).where("c <> la").select(c("la").alias("a"), c("c").alias("b"))
     pairs = near.select(F.least("la", "lb").alias("a"), F.greatest("la", "lb").alias("b")).distinct().unionByName(same)
-    passed = verify(left_open(pairs, classes, scratch, similarity).select("a", "b"), None)
-    roots = rooted(passed)
     # Least hashes: each member against the first of its bucket.
     rows = classes.select("c", F.explode(F.slice("q", 1, LEAST)).alias("q"))
     heads = rows.groupBy(c("q").alias("h")).agg(F.min("c").alias("f"), F.count("*").alias("m")).where("m > 1")
     met = scratch.save(rows.join(heads, c("q") == c("h")).where("c <> f").select("q", "c", "f", "m"))
-    stars = apart(met.select(c("f").alias("a"), c("c").alias("b")).distinct(), roots)
-    passed = verify(left_open(stars, classes, scratch, similarity).select("a", "b"), passed)
+    stars = met.select(c("f").alias("a"), c("c").alias("b")).unionByName(pairs).distinct()
+    passed = verify(left_open(stars, classes, scratch, similarity).select("a", "b"), None)
     roots = rooted(passed)
     # What does not hang together with the first meets the other components of the bucket.
     of = lambda node, root: roots.select(c("node").alias(node), c("root").alias(root))
