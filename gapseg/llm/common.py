@@ -48,6 +48,7 @@ class Scratch:
 
     def __init__(self, spark: SparkSession, tag: str):
         self.spark, self.root, self.n = spark, f"{shared_dir(spark)}/{tag}-{uuid.uuid4().hex}", 0
+        self.live: dict[str, int] = {}
 
     def save(self, df: DataFrame, by: str | None = None) -> DataFrame:
         self.n += 1
@@ -55,6 +56,7 @@ class Scratch:
         (df.write.partitionBy(by) if by else df.write).parquet(path)
         out = self.spark.read.schema(df.schema).parquet(path)
         out.scratch_path = path
+        self.live[path] = self.n
         if self.n % 4 == 0:
             gc.collect()
             self.spark._jvm.System.gc()
@@ -65,6 +67,15 @@ class Scratch:
         for f in frames:
             path = jvm.org.apache.hadoop.fs.Path(f.scratch_path)
             path.getFileSystem(self.spark._jsc.hadoopConfiguration()).delete(path, True)
+            self.live.pop(f.scratch_path, None)
+
+    def only(self, *kept: DataFrame, since: int = 0) -> None:
+        """Removes every table written after the first ``since`` but those kept."""
+        stay = {getattr(f, "scratch_path", None) for f in kept}
+        for path in [p for p, n in self.live.items() if n > since and p not in stay]:
+            gone = self.spark._jvm.org.apache.hadoop.fs.Path(path)
+            gone.getFileSystem(self.spark._jsc.hadoopConfiguration()).delete(gone, True)
+            del self.live[path]
 
 
 ROW = "__gapseg_row"

@@ -116,11 +116,17 @@ def links(classes: DataFrame, docs: DataFrame, scratch: Scratch, row_col: str, t
     c = F.col
 
     def verify(pairs, before):
+        at = scratch.n
         found = verified(pairs, docs, classes, scratch, row_col, text_col, k, similarity)
-        return found if before is None else scratch.save(found.unionByName(before))
+        found = found if before is None else scratch.save(found.unionByName(before))
+        scratch.only(found, since=at)
+        return found
 
     def rooted(pairs):
-        return scratch.save(components(pairs, scratch))
+        at = scratch.n
+        found = scratch.save(components(pairs, scratch))
+        scratch.only(found, since=at)
+        return found
 
     # Operator 4: fingerprints within the radius, and classes of one fingerprint.
     prints = scratch.save(classes.groupBy("fp").agg(F.min("c").alias("least")))
@@ -162,4 +168,6 @@ def later_copies(
     rooted = scratch.save(classes.select("c", "first").join(roots, c("c") == c("node"), "left").select("c", "first", F.coalesce("root", "c").alias("g")))
     heads = rooted.groupBy(c("g").alias("gg")).agg(F.min("first").alias("head"))
     named = rooted.join(heads, c("g") == c("gg")).select(c("c").alias("cc"), c("head.row").alias("head"))
-    return found.select("c", "row").join(named, c("c") == c("cc")).where("row <> head").select(c("row").alias("__gapseg_gone"))
+    gone = scratch.save(found.select("c", "row").join(named, c("c") == c("cc")).where("row <> head").select(c("row").alias("__gapseg_gone")))
+    scratch.only(gone)
+    return gone
