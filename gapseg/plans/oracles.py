@@ -333,7 +333,7 @@ fragment("da_seg", rebuilt("da_out", "tag3"))
 oracle("index_terms", "SELECT lang, term, sum(n)::BIGINT AS tf, count(*) AS df FROM (SELECT lang, doc_id, term, count(*) AS n FROM (SELECT lang, doc_id, unnest(string_split(lower(segmented), ' ')) AS term FROM da_seg) WHERE length(term) >= 2 GROUP BY ALL) GROUP BY ALL")
 
 fragment("be_conf", CONF.format("be_tag"))
-fragment("arrive", f"SELECT event_id, ts, user_id, unsure FROM events JOIN (SELECT doc_id, count(*) FILTER (WHERE {UNSURE}) AS unsure FROM be_conf WHERE gap > 0 GROUP BY doc_id) ON doc_id = event_id % 40")
+fragment("arrive", f"SELECT event_id, ts, user_id, unsure FROM events JOIN (SELECT doc_id, count(*) FILTER (WHERE {UNSURE}) AS unsure FROM be_conf WHERE gap > 0 GROUP BY doc_id) ON doc_id = event_id % (SELECT count(*) FROM benchmark)")
 oracle("windowed_ambiguity", "SELECT time_bucket(INTERVAL 1 HOUR, ts) AS start, count(*) AS queries, sum(unsure)::BIGINT AS unsure FROM arrive GROUP BY ALL")
 oracle("sliding_ambiguity", "SELECT start, count(*) AS queries, sum(unsure)::BIGINT AS unsure FROM (SELECT time_bucket(INTERVAL 15 MINUTE, ts) - k * INTERVAL 15 MINUTE AS start, unsure FROM arrive, range(4) r(k)) GROUP BY ALL")
 oracle("session_queries", """SELECT user_id, min(ts) AS start, max(ts) + INTERVAL 1 HOUR AS "end", count(*) AS queries, sum(unsure)::BIGINT AS unsure FROM (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS UNBOUNDED PRECEDING) AS no FROM (
@@ -351,7 +351,7 @@ oracle("pass_stats_cube", "SELECT lang, decided_by, count(*) AS n, grouping(lang
 oracle("gap_grouping_sets", "SELECT lang, tag, count(*) AS n FROM te_gap WHERE gap > 0 GROUP BY GROUPING SETS ((lang), (tag), ())")
 oracle("pivot_tags", "SELECT lang, " + ", ".join(f"nullif(count(*) FILTER (WHERE decided_by = '{p}'), 0) AS {p}" for p in ("strong", "weak", "final")) + " FROM tagged WHERE gap > 0 GROUP BY lang")
 oracle("p_quantiles", "SELECT lang, " + ", ".join(f"quantile_cont(w, {q}) AS w{int(q * 100)}" for q in (0.25, 0.5, 0.75)) + " FROM tagged WHERE gap > 0 GROUP BY lang")
-oracle("word_numbers", f"SELECT lang, no, count(*) AS chars FROM (SELECT lang, (sum(tag) OVER ({W} gap))::BIGINT AS no FROM te_gap) WHERE no <= 50 GROUP BY ALL")
+oracle("word_numbers", f"SELECT lang, no, count(*) AS chars FROM (SELECT lang, (sum(tag) OVER ({W} gap))::BIGINT AS no FROM te_gap) GROUP BY ALL")
 oracle("ngram_ranks", """SELECT lang, key, total, rn::INTEGER AS rn, rk::INTEGER AS rk, dr::INTEGER AS dr, quarter::INTEGER AS quarter, top FROM (SELECT lang, key, total, row_number() OVER w AS rn, rank() OVER (PARTITION BY lang ORDER BY total DESC) AS rk,
     dense_rank() OVER (PARTITION BY lang ORDER BY total DESC) AS dr, ntile(4) OVER w AS quarter, first_value(key) OVER w AS top FROM m_bi WINDOW w AS (PARTITION BY lang ORDER BY total DESC, key)) WHERE rn <= 100""")
 oracle("moving_error", f"SELECT lang, max(near)::BIGINT AS worst, sum(near)::BIGINT AS sum_near FROM (SELECT lang, sum((tag3 <> tag)::INTEGER) OVER ({W} gap ROWS BETWEEN 10 PRECEDING AND 10 FOLLOWING) AS near FROM tagged WHERE gap > 0) GROUP BY lang")

@@ -471,7 +471,7 @@ def arrivals(spark, sf_dir) -> DataFrame:
     t = metrics.scored(pipeline.confidence(pipeline.tag(corpus.gaps(corpus.sentences(_query_lines(spark, sf_dir))), model(spark, sf_dir))))
     unsure = F.col("conflict") | (F.col("decided_by") == "final")
     q = t.groupBy("doc_id").agg(F.count("*").alias("gaps"), F.count_if(unsure).alias("unsure"))
-    e = table(spark, sf_dir, "events").select("event_id", "ts", "user_id", (F.col("event_id") % 40).alias("item"))
+    e = table(spark, sf_dir, "events").select("event_id", "ts", "user_id", (F.col("event_id") % F.greatest(F.lit(table(spark, sf_dir, "benchmark").count()), F.lit(1))).alias("item"))
     return e.join(F.broadcast(q), F.col("item") == F.col("doc_id"))
 
 
@@ -606,7 +606,7 @@ def p_quantiles(spark, sf_dir):
 def word_numbers(spark, sf_dir):
     w = weak.by_sentence().rowsBetween(Window.unboundedPreceding, Window.currentRow)
     g = corpus.gaps(parts(spark, sf_dir)[2]).withColumn("no", F.sum("tag").over(w))
-    return g.groupBy("lang", "no").agg(F.count("*").alias("chars")).where("no <= 50")
+    return g.groupBy("lang", "no").agg(F.count("*").alias("chars"))
 
 
 @query
