@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import uuid
 from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession, Window
@@ -728,7 +729,7 @@ def sample_train(spark, sf_dir):
 @query
 def model_roundtrip(spark, sf_dir):
     """A saved and loaded model has the same tables."""
-    m, path = model(spark, sf_dir), f"{shared_dir(spark)}/saved-model"
+    m, path = model(spark, sf_dir), f"{shared_dir(spark)}/saved-model-{uuid.uuid4().hex}"
     m.save(path)
     again = SegModel.load(spark, path)
     return again.tri.groupBy("lang").agg(F.count("*").alias("keys"), F.sum("total").alias("total"), F.sum("m1").alias("m1"))
