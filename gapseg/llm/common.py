@@ -43,7 +43,7 @@ class Scratch:
     """Written tables that cut lineage; every one lies in the shared folder.
 
     ``save`` writes a frame as Parquet and reads it back, ``drop`` removes tables that no later plan reads.  The shuffle files
-    of written plans go when the driver collects its garbage, so every few tables it is asked to.
+    of written plans go when the driver collects its garbage, so after the first, large tables and every few others it is asked to.
     """
 
     def __init__(self, spark: SparkSession, tag: str):
@@ -57,7 +57,7 @@ class Scratch:
         out = self.spark.read.schema(df.schema).parquet(path)
         out.scratch_path = path
         self.live[path] = self.n
-        if self.n % 4 == 0:
+        if self.n <= 3 or self.n % 4 == 0:
             gc.collect()
             self.spark._jvm.System.gc()
         return out
