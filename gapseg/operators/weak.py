@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -35,32 +37,57 @@ def pick(left: Column, right: Column, table: dict[tuple, Column]) -> Column:
 SIDES = [(a, b) for a in (None, 0, 1) for b in (None, 0, 1)]
 
 
-def extended(gaps: DataFrame, bi: DataFrame, hint: str | None = "broadcast") -> DataFrame:
-    """``e1, e`` (bigram given the fixed neighbours) and ``s1, s`` (simple bigram)."""
-    cells = {}
-    for a, b in SIDES:
-        fixed = ({0: a} if a is not None else {}) | ({2: b} if b is not None else {})
-        cells[(a, b)] = marginal(bi, 3, 1, fixed)
-    cols = [F.col("lang").alias("bl"), F.col("key").alias("bk")]
+def conditioned(gaps: DataFrame, bi: DataFrame, key: Column, target: int, first: Column, second: Column, names: tuple[str, str, str, str], hint: str | None = "broadcast") -> DataFrame:
+    """Adds four columns ``names``: boundaries and occurrences at tag place ``target`` of the bigram ``key`` given the two other
+    places' tags (null: unknown), then the same with no tag known."""
+    others = [p for p in range(3) if p != target]
     name = lambda a, b: f"x{'_' if a is None else a}{'_' if b is None else b}"
-    for (a, b), (n1, n) in cells.items():
+    cols = [F.col("lang").alias("bl"), F.col("key").alias("bk")]
+    for a, b in SIDES:
+        n1, n = marginal(bi, 3, target, {p: v for p, v in zip(others, (a, b)) if v is not None})
         cols += [n1.alias(name(a, b) + "1"), n.alias(name(a, b))]
     small = bi.select(*cols)
     small = small.hint(hint) if hint else small
-    out = gaps.join(small, (F.col("lang") == F.col("bl")) & (F.concat("l1", "r0") == F.col("bk")), "left")
-    left, right = F.col("left"), F.col("right")
-    out = out.withColumn("e1", pick(left, right, {s: F.col(name(*s) + "1") for s in SIDES})).withColumn("e", pick(left, right, {s: F.col(name(*s)) for s in SIDES}))
-    out = out.withColumn("s1", F.col("x__1")).withColumn("s", F.col("x__"))
+    out = gaps.join(small, (F.col("lang") == F.col("bl")) & (key == F.col("bk")), "left")
+    values = [pick(first, second, {s: F.col(name(*s) + end) for s in SIDES}) for end in ("1", "")] + [F.col("x__1"), F.col("x__")]
+    out = out.withColumns(dict(zip(names, values)))
     return out.drop("bl", "bk", *[name(*s) for s in SIDES], *[name(*s) + "1" for s in SIDES])
 
 
-def extended_tri(gaps: DataFrame, tri: DataFrame) -> DataFrame:
+def extended(gaps: DataFrame, bi: DataFrame, hint: str | None = "broadcast") -> DataFrame:
+    """``e1, e`` (bigram given the fixed neighbours) and ``s1, s`` (simple bigram)."""
+    return conditioned(gaps, bi, F.concat("l1", "r0"), 1, F.col("left"), F.col("right"), ("e1", "e", "s1", "s"), hint)
+
+
+def side_bigrams(gaps: DataFrame, bi: DataFrame, hint: str | None = "broadcast", keys=KEYS, column: str = "tag1") -> DataFrame:
+    """``p_last`` and ``p_first``: share of boundaries by the bigram in front of the gap and by the one behind it.
+
+    Each is conditioned on the fixed tags among its two other gaps, else simple; null where the bigram is cut or unseen.
+    """
+    w = by_sentence(keys)
+    over = F.when(F.col("gap") == F.col("n_chars") - 2, 1).otherwise(F.lead(column, 2).over(w))
+    out = gaps.withColumn("left2", F.lag(column, 2).over(w)).withColumn("right2", over)
+    c = F.col
+    for name, key, target, first, second in (("p_last", F.concat("l2", "l1"), 2, c("left2"), c("left")), ("p_first", F.concat("r0", "r1"), 0, c("right"), c("right2"))):
+        out = conditioned(out, bi, key, target, first, second, ("y1", "y", "z1", "z"), hint)
+        out = out.withColumn(name, F.when(c("y") > 0, share("y1", "y")).otherwise(share("z1", "z"))).drop("y1", "y", "z1", "z")
+    return out.drop("left2", "right2")
+
+
+def mean_of(*shares: Column) -> Column:
+    """Mean of the shares that are there; null if none is."""
+    there = reduce(lambda x, y: x + y, [s.isNotNull().cast("int") for s in shares])
+    return F.when(there > 0, reduce(lambda x, y: x + y, [F.coalesce(s, F.lit(0.0)) for s in shares]) / there)
+
+
+def extended_tri(gaps: DataFrame, tri: DataFrame, hint: str | None = "broadcast") -> DataFrame:
     """``u1, u`` and ``v1, v``: trigrams whose other inner gap is the left or the right neighbour, given its tag if fixed."""
     c = F.col
     a = tri.select(c("lang").alias("al"), c("key").alias("ak"), *[c(n).alias("a" + n) for n in ("n00", "n01", "n10", "n11")])
     b = tri.select(c("lang").alias("bl"), c("key").alias("bk"), *[c(n).alias("b" + n) for n in ("n00", "n01", "n10", "n11")])
-    out = gaps.join(F.broadcast(a), (c("lang") == c("al")) & (F.concat("l2", "l1", "r0") == c("ak")), "left")
-    out = out.join(F.broadcast(b), (c("lang") == c("bl")) & (F.concat("l1", "r0", "r1") == c("bk")), "left")
+    a, b = (a.hint(hint), b.hint(hint)) if hint else (a, b)
+    out = gaps.join(a, (c("lang") == c("al")) & (F.concat("l2", "l1", "r0") == c("ak")), "left")
+    out = out.join(b, (c("lang") == c("bl")) & (F.concat("l1", "r0", "r1") == c("bk")), "left")
     left, right = c("left"), c("right")
     u1 = F.when(left == 0, c("an01")).when(left == 1, c("an11")).otherwise(c("an01") + c("an11"))
     u = F.when(left == 0, c("an00") + c("an01")).when(left == 1, c("an10") + c("an11")).otherwise(c("an00") + c("an01") + c("an10") + c("an11"))
@@ -86,8 +113,14 @@ def unigrams(gaps: DataFrame, uni: DataFrame, combine: str = "mean") -> DataFram
     return out.withColumn("q", F.coalesce(both, p, q)).drop("yl", "yk", "zl", "zk", "y1", "y", "z1", "z")
 
 
-def score(gaps: DataFrame, bi: DataFrame, uni: DataFrame, prior: DataFrame, hint="broadcast", combine="mean", backoff=True) -> DataFrame:
-    """``w`` and ``source``: conditioned bigram, simple bigram, unigram pair, corpus rate, the first that has counts."""
+def score(gaps: DataFrame, bi: DataFrame, uni: DataFrame, prior: DataFrame, hint="broadcast", combine="mean", backoff=True, windows="centre", order=2, tri: DataFrame | None = None, keys=KEYS) -> DataFrame:
+    """``w`` and ``source``: conditioned bigram, simple bigram, unigram pair, corpus rate, the first that has counts.
+
+    ``windows="all"`` takes the mean of the three bigrams that touch the gap (source ``side`` if only the outer ones are known).
+    ``order=3`` puts in front the mean of the trigrams whose other inner gap is fixed (source ``tri``).
+    """
+    if windows not in ("centre", "all") or order not in (2, 3):
+        raise ValueError("windows is centre or all, order 2 or 3")
     out = unigrams(extended(gaps, bi, hint), uni, combine)
     pr = F.broadcast(prior.select(F.col("lang").alias("pl"), F.col("rate")))
     out = out.join(pr, F.col("lang") == F.col("pl"), "left").drop("pl")
@@ -95,9 +128,22 @@ def score(gaps: DataFrame, bi: DataFrame, uni: DataFrame, prior: DataFrame, hint
     cond = (known > 0) & (F.col("e") > 0)
     simple = F.col("s") > 0
     uni_ok = F.col("q").isNotNull() & F.lit(backoff)
-    source = F.when(cond & (known == 2), "ext2").when(cond, "ext1").when(simple, "simple").when(uni_ok, "uni").otherwise("prior")
-    w = F.when(cond, share("e1", "e")).when(simple, share("s1", "s")).when(uni_ok, F.col("q")).otherwise(F.col("rate"))
-    return out.withColumn("source", source).withColumn("w", w).drop("rate")
+    centre = F.when(cond, share("e1", "e")).when(simple, share("s1", "s"))
+    choices = [(cond & (known == 2), "ext2", centre), (cond, "ext1", centre), (simple, "simple", centre), (uni_ok, "uni", F.col("q"))]
+    if windows == "all":
+        out = side_bigrams(out, bi, hint, keys)
+        every = mean_of(centre, F.col("p_last"), F.col("p_first"))
+        choices = [(c, n, every) for c, n, _ in choices[:3]] + [(every.isNotNull(), "side", every), choices[3]]
+    if order == 3:
+        out = extended_tri(out, tri, hint)
+        u = F.when(F.col("left").isNotNull() & (F.col("u") > 0), share("u1", "u"))
+        v = F.when(F.col("right").isNotNull() & (F.col("v") > 0), share("v1", "v"))
+        choices = [(mean_of(u, v).isNotNull(), "tri", mean_of(u, v)), *choices]
+    source, w = F.lit("prior"), F.col("rate")
+    for cond, name, value in reversed(choices):
+        source, w = F.when(cond, name).otherwise(source), F.when(cond, value).otherwise(w)
+    extra = ["p_last", "p_first"] * (windows == "all") + ["u1", "u", "v1", "v"] * (order == 3)
+    return out.withColumn("source", source).withColumn("w", w).drop("rate", *extra)
 
 
 def decide(scored: DataFrame) -> DataFrame:
@@ -109,11 +155,20 @@ def decide(scored: DataFrame) -> DataFrame:
     return scored.withColumn("tag2", tag2).withColumn("decided_by", by)
 
 
-def refresh(decided: DataFrame, bi: DataFrame, uni: DataFrame, prior: DataFrame, keys=KEYS) -> DataFrame:
+def refresh(decided: DataFrame, bi: DataFrame, uni: DataFrame, prior: DataFrame, keys=KEYS, hint="broadcast") -> DataFrame:
     """Option: tags of the weak band fix neighbours too before the last cut is made on a fresh score."""
     fixed = F.when(F.col("decided_by") != "final", F.col("tag2"))
     base = decided.withColumn("fixed", fixed).withColumn("was", F.col("decided_by"))
     again = neighbours(base.drop("left", "right", "e1", "e", "s1", "s", "q", "w", "source", "tag2", "decided_by"), keys, "fixed")
-    again = score(again, bi, uni, prior)
+    again = score(again, bi, uni, prior, hint)
     tag2 = F.coalesce("fixed", F.when(F.col("w") >= F.col("final_cut") / 1000.0, 1).otherwise(0))
     return again.withColumn("tag2", tag2).withColumn("decided_by", F.col("was")).drop("fixed", "was")
+
+
+def mean3(decided: DataFrame, bi: DataFrame, hint="broadcast", keys=KEYS) -> DataFrame:
+    """Option: the last cut is made on the mean of the gap's three bigrams instead of the weak score."""
+    out = side_bigrams(decided, bi, hint, keys)
+    centre = F.when((F.col("e") > 0) & (F.col("left").isNotNull() | F.col("right").isNotNull()), share("e1", "e")).when(F.col("s") > 0, share("s1", "s"))
+    w3 = F.coalesce(mean_of(centre, F.col("p_last"), F.col("p_first")), F.col("w"))
+    again = F.when(F.col("decided_by") == "final", F.when(w3 >= F.col("final_cut") / 1000.0, 1).otherwise(0)).otherwise(F.col("tag2"))
+    return out.withColumn("tag2", again).drop("p_last", "p_first")

@@ -119,11 +119,14 @@ def weak(strong_name: str, bi="m_bi", uni="m_uni", prior="m_prior") -> list[str]
     scored = f"""SELECT *, CASE WHEN known > 0 AND e > 0 THEN e1::DOUBLE / e::DOUBLE WHEN s > 0 THEN s1::DOUBLE / s::DOUBLE WHEN q IS NOT NULL THEN q ELSE rate END AS w,
         CASE WHEN known = 2 AND e > 0 THEN 'ext2' WHEN known > 0 AND e > 0 THEN 'ext1' WHEN s > 0 THEN 'simple' WHEN q IS NOT NULL THEN 'uni' ELSE 'prior' END AS source
         FROM (SELECT *, {known} AS known, coalesce((py + pz) / 2.0::DOUBLE, py, pz) AS q FROM ({joined}))"""
+    return [scored, decide(scored)]
+
+
+def decide(scored: str) -> str:
     cut = "w >= final_cut / 1000.0::DOUBLE"
     up, down = "w >= weak_hi / 1000.0::DOUBLE", "w <= weak_lo / 1000.0::DOUBLE"
-    decide = f"""SELECT *, CASE WHEN tag1 IS NOT NULL THEN tag1 WHEN {up} THEN 1 WHEN {down} THEN 0 WHEN {cut} THEN 1 ELSE 0 END AS tag2,
+    return f"""SELECT *, CASE WHEN tag1 IS NOT NULL THEN tag1 WHEN {up} THEN 1 WHEN {down} THEN 0 WHEN {cut} THEN 1 ELSE 0 END AS tag2,
         CASE WHEN gap = 0 THEN 'edge' WHEN tag1 IS NOT NULL THEN 'strong' WHEN {up} OR {down} THEN 'weak' ELSE 'final' END AS decided_by FROM ({scored})"""
-    return [scored, decide]
 
 
 # Limits fitted on dev.
@@ -276,22 +279,70 @@ oracle("subset_recall", " UNION ALL ".join(f"SELECT *, {div('hits', 'gold')} AS
 for _n, _not in (("oov_words", "NOT "), ("iv_words", "")):
     oracle(_n, f"SELECT lang, count(*) AS words, count(DISTINCT word) AS types FROM te_word w WHERE {_not}EXISTS (SELECT 1 FROM vocab v WHERE v.lang = w.lang AND v.word = w.word) GROUP BY lang")
 
-# The earlier method.
-_none = "SELECT *, NULL::INTEGER AS tag1, 0 AS weak_lo, 0 AS weak_hi, 500 AS final_cut FROM te_gap"
-fragment("ea_dec", f"""SELECT g.*, CASE WHEN gap = 0 THEN 1 WHEN CASE WHEN k.total > 0 THEN (k.n010 + k.n011 + k.n110 + k.n111)::DOUBLE / k.total::DOUBLE
-    ELSE coalesce(((y.n01 + y.n11)::DOUBLE / y.total::DOUBLE + (z.n10 + z.n11)::DOUBLE / z.total::DOUBLE) / 2.0::DOUBLE, (y.n01 + y.n11)::DOUBLE / y.total::DOUBLE, (z.n10 + z.n11)::DOUBLE / z.total::DOUBLE, pr.rate) END >= 0.5::DOUBLE THEN 1 ELSE 0 END AS tag2
-    FROM te_gap g LEFT JOIN m_bi k ON k.lang = g.lang AND k.key = g.l1 || g.r0 LEFT JOIN m_uni y ON y.lang = g.lang AND y.key = g.l1 LEFT JOIN m_uni z ON z.lang = g.lang AND z.key = g.r0 LEFT JOIN m_prior pr ON pr.lang = g.lang""")
+# Options of the weak pass: three bigrams a gap, trigrams with a fixed tag, the last cut on the mean of the bigrams.
+def _given(k: str, target: int, first: str, second: str) -> str:
+    """Share of ``k``'s tag at ``target`` given two tags that may be null; all patterns if those never met."""
+    pats = [format(i, "03b") for i in range(8)]
+    other = [p for p in range(3) if p != target]
+    fits = lambda p: " AND ".join(f"({c} IS NULL OR {c} = {p[o]})" for o, c in zip(other, (first, second)))
+    some = lambda one: " + ".join(f"CASE WHEN {fits(p)} THEN {k}.n{p} ELSE 0 END" for p in pats if not one or p[target] == "1")
+    every = " + ".join(f"{k}.n{p}" for p in pats if p[target] == "1")
+    return f"CASE WHEN {some(False)} > 0 THEN ({some(True)})::DOUBLE / ({some(False)})::DOUBLE WHEN {k}.total > 0 THEN ({every})::DOUBLE / {k}.total::DOUBLE END"
+
+
+def _mean(*shares: str) -> str:
+    there = " + ".join(f"({s} IS NOT NULL)::INTEGER" for s in shares)
+    return f"CASE WHEN {there} > 0 THEN ({' + '.join(f'coalesce({s}, 0.0::DOUBLE)' for s in shares)}) / ({there}) END"
+
+
+fragment("te_side", f"""SELECT g.*, CASE WHEN known > 0 AND e > 0 THEN e1::DOUBLE / e::DOUBLE WHEN s > 0 THEN s1::DOUBLE / s::DOUBLE END AS p_mid,
+    {_given('h', 2, 'left2', '"left"')} AS p_last, {_given('j', 0, '"right"', 'right2')} AS p_first
+    FROM (SELECT *, lag(tag1, 2) OVER v AS left2, CASE WHEN gap = n_chars - 2 THEN 1 ELSE lead(tag1, 2) OVER v END AS right2 FROM te_dec WINDOW v AS ({W} gap)) g
+    LEFT JOIN m_bi h ON h.lang = g.lang AND h.key = g.l2 || g.l1 LEFT JOIN m_bi j ON j.lang = g.lang AND j.key = g.r0 || g.r1""")
+_m3 = _mean("p_mid", "p_last", "p_first")
+_plain = "tag2, decided_by"
+fragment("te_all", decide(f"""SELECT * EXCLUDE ({_plain}) REPLACE (coalesce({_m3}, q, rate) AS w, CASE WHEN p_mid IS NULL AND (p_last IS NOT NULL OR p_first IS NOT NULL) THEN 'side' ELSE source END AS source) FROM te_side"""))
+fragment("te_mean3", f"SELECT * REPLACE (CASE WHEN decided_by <> 'final' THEN tag2 WHEN coalesce({_m3}, w) >= final_cut / 1000.0::DOUBLE THEN 1 ELSE 0 END AS tag2) FROM te_side")
+_u = """CASE "left" WHEN 0 THEN a.n01::DOUBLE / nullif(a.n00 + a.n01, 0) WHEN 1 THEN a.n11::DOUBLE / nullif(a.n10 + a.n11, 0) END"""
+_z = """CASE "right" WHEN 0 THEN b.n10::DOUBLE / nullif(b.n00 + b.n10, 0) WHEN 1 THEN b.n11::DOUBLE / nullif(b.n01 + b.n11, 0) END"""
+fragment("te_tri3", f"SELECT g.*, {_u} AS p_u, {_z} AS p_v FROM te_dec g LEFT JOIN m_tri a ON a.lang = g.lang AND a.key = g.l2 || g.l1 || g.r0 LEFT JOIN m_tri b ON b.lang = g.lang AND b.key = g.l1 || g.r0 || g.r1")
+fragment("te_ord3", decide(f"SELECT * EXCLUDE ({_plain}) REPLACE (coalesce({_mean('p_u', 'p_v')}, w) AS w, CASE WHEN p_u IS NOT NULL OR p_v IS NOT NULL THEN 'tri' ELSE source END AS source) FROM te_tri3"))
+fragment("te_nob", decide(f"SELECT * EXCLUDE ({_plain}) REPLACE (CASE WHEN source = 'uni' THEN rate ELSE w END AS w, CASE WHEN source = 'uni' THEN 'prior' ELSE source END AS source) FROM te_dec"))
+WEAK_VARIANTS = {"windows_all": "te_all", "order3": "te_ord3", "mean3": "te_mean3"}
+for _n, _q in WEAK_VARIANTS.items():
+    oracle(f"weak_{_n}", f"SELECT lang, source, decided_by, count(*) AS n, sum(tag2)::BIGINT AS ones, count(*) FILTER (WHERE tag2 <> tag) AS errors FROM {_q} WHERE gap > 0 AND tag1 IS NULL GROUP BY ALL")
+oracle("ablation_words", " UNION ALL ".join(f"SELECT lang, gold, pred, hits, f, '{n}' AS setting FROM ({prf(q, c)})" for n, q, c in (
+    ("whole", "tagged", "tag3"), ("no_override", "te_dec", "tag2"), ("no_backoff", "te_nob", "tag2"), *((n, q, "tag2") for n, q in WEAK_VARIANTS.items()))))
+
+# The earlier method: simple bigrams and a set cut, a cut fitted on dev, and bigrams with the first look's tags.
+def _simple(gaps: str) -> str:
+    after, before = "(y.n01 + y.n11)::DOUBLE / y.total::DOUBLE", "(z.n10 + z.n11)::DOUBLE / z.total::DOUBLE"
+    return f"""SELECT g.*, CASE WHEN k.total > 0 THEN (k.n010 + k.n011 + k.n110 + k.n111)::DOUBLE / k.total::DOUBLE ELSE coalesce(({after} + {before}) / 2.0::DOUBLE, {after}, {before}, pr.rate) END AS w
+        FROM {gaps} g LEFT JOIN m_bi k ON k.lang = g.lang AND k.key = g.l1 || g.r0 LEFT JOIN m_uni y ON y.lang = g.lang AND y.key = g.l1 LEFT JOIN m_uni z ON z.lang = g.lang AND z.key = g.r0 LEFT JOIN m_prior pr ON pr.lang = g.lang"""
+
+
+fragment("ea_sco", _simple("te_gap"))
+fragment("ea_dec", "SELECT *, CASE WHEN gap = 0 OR w >= 0.5::DOUBLE THEN 1 ELSE 0 END AS tag2 FROM ea_sco")
+fragment("ea_hist", f"SELECT lang, floor(w * 1000)::INTEGER AS bin, count(*) FILTER (WHERE tag = 0) AS n0, count(*) FILTER (WHERE tag = 1) AS n1 FROM ({_simple('dv_gap')}) WHERE gap > 0 GROUP BY ALL")
+fragment("ea_cut", """SELECT lang, t AS cut FROM (SELECT lang, (i * 10)::INTEGER AS t, coalesce(sum(n0) FILTER (WHERE bin >= i * 10), 0) + coalesce(sum(n1) FILTER (WHERE bin < i * 10), 0) AS wrong FROM ea_hist, range(101) r(i) GROUP BY ALL)
+    QUALIFY row_number() OVER (PARTITION BY lang ORDER BY wrong, t) = 1""")
+_fit = "CASE WHEN gap = 0 OR w >= coalesce(cut, 500) / 1000.0::DOUBLE THEN 1 ELSE 0 END"
+fragment("ef_dec", f"SELECT g.*, {_fit} AS tag2 FROM ea_sco g LEFT JOIN ea_cut USING (lang)")
+fragment("eg_dec", f"""SELECT g.* EXCLUDE (w, tag2), {_fit} AS tag2 FROM (SELECT g.* REPLACE (coalesce({_given('k', 1, 'g.prev', 'g.next')}, g.w) AS w) FROM (
+    SELECT *, lag(tag2) OVER v AS prev, CASE WHEN gap = n_chars - 1 THEN 1 ELSE lead(tag2) OVER v END AS next FROM ef_dec WINDOW v AS ({W} gap)) g LEFT JOIN m_bi k ON k.lang = g.lang AND k.key = g.l1 || g.r0) g LEFT JOIN ea_cut USING (lang)""".replace("EXCLUDE (w, tag2)", "EXCLUDE (w, tag2, prev, next)"))
+oracle("earlier_cut", "SELECT lang, cut FROM ea_cut")
 _top = "greatest(n00, n01, n10, n11)"
 _pat = f"CASE WHEN n00 = {_top} THEN 0 WHEN n01 = {_top} THEN 1 WHEN n10 = {_top} THEN 2 ELSE 3 END"
 fragment("sided", f"SELECT lang, key, {_top} AS top, total, ({_pat}) // 2 AS i1, ({_pat}) % 2 AS i2 FROM m_tri WHERE {_top} * 100 >= 95 * total")
-fragment("ea_tag", """SELECT d.*, CASE WHEN gap = 0 THEN 1 ELSE coalesce(CASE WHEN o.i2 IS NULL OR (u.i1 IS NOT NULL AND (u.top * o.total > o.top * u.total OR (u.top * o.total = o.top * u.total AND u.total > o.total))) THEN u.i1 ELSE o.i2 END, tag2) END AS tag3
-    FROM ea_dec d LEFT JOIN sided o ON o.lang = d.lang AND o.key = d.l2 || d.l1 || d.r0 LEFT JOIN sided u ON u.lang = d.lang AND u.key = d.l1 || d.r0 || d.r1""")
+for _n in ("ea", "ef", "eg"):
+    fragment(f"{_n}_tag", """SELECT d.*, CASE WHEN gap = 0 THEN 1 ELSE coalesce(CASE WHEN o.i2 IS NULL OR (u.i1 IS NOT NULL AND (u.top * o.total > o.top * u.total OR (u.top * o.total = o.top * u.total AND u.total > o.total))) THEN u.i1 ELSE o.i2 END, tag2) END AS tag3
+    FROM {dec} d LEFT JOIN sided o ON o.lang = d.lang AND o.key = d.l2 || d.l1 || d.r0 LEFT JOIN sided u ON u.lang = d.lang AND u.key = d.l1 || d.r0 || d.r1""".format(dec=f"{_n}_dec"))
 oracle("biased_trigrams", "SELECT lang, key, top, total, i1::INTEGER AS i1, i2::INTEGER AS i2 FROM sided")
 oracle("bigram_only", prf("ea_tag", "tag2"))
 oracle("earlier_method", prf("ea_tag"))
 fragment("fl_tag", "SELECT *, CASE WHEN gap = 0 THEN 1 ELSE 0 END AS tag3 FROM te_gap")
 oracle("prior_floor", f"SELECT *, {div('\"right\"', 'positions')} AS accuracy FROM (SELECT lang, count(*) AS positions, count(*) FILTER (WHERE tag3 = tag) AS \"right\" FROM fl_tag WHERE gap > 0 GROUP BY lang)")
-oracle("method_comparison", " UNION ALL ".join(f"SELECT lang, gold, pred, hits, f, '{n}' AS method FROM ({prf(s)})" for n, s in (("two_pass", "tagged"), ("earlier", "ea_tag"), ("floor", "fl_tag"))))
+oracle("method_comparison", " UNION ALL ".join(f"SELECT lang, gold, pred, hits, f, '{n}' AS method FROM ({prf(s)})" for n, s in (("two_pass", "tagged"), ("earlier", "ea_tag"), ("earlier_fitted", "ef_tag"), ("earlier_tagged", "eg_tag"), ("floor", "fl_tag"))))
 _x = "SELECT g.* REPLACE (l.lang AS lang), g.lang AS text_lang FROM te_gap g, (SELECT lang FROM limits) l"
 oracle("cross_language_matrix", f"SELECT lang AS model_lang, text_lang, count(*) AS positions, count(tag1) AS decided, count(*) FILTER (WHERE tag1 <> tag) AS errors FROM ({strong('', 'limits', attach(f'({_x})'))}) WHERE gap > 0 GROUP BY ALL")
 

@@ -29,6 +29,8 @@ class ModelSpec:
     final_score: str = "same"
     unigram: str = "mean"
     backoff: bool = True
+    weak_windows: str = "centre"
+    weak_order: int = 2
     strict: bool = False
     override: str = "majority"
     override_min: int = 2
@@ -92,13 +94,19 @@ def strong_pass(gaps: DataFrame, model: SegModel) -> DataFrame:
     return strong.fix(gaps, model.tri, model.limits, s.vote, s.missing, s.strict, model.hint, s.trigram == "full", s.windows, model.bi)
 
 
+def weak_scores(fixed: DataFrame, model: SegModel) -> DataFrame:
+    s = model.spec
+    return weak.score(weak.neighbours(fixed), model.bi, model.uni, model.prior, model.hint, s.unigram, s.backoff, s.weak_windows, s.weak_order, model.tri)
+
+
 def tag(gaps: DataFrame, model: SegModel, apply_override: bool = True) -> DataFrame:
     """Gap rows with every pass's decision: ``tag1, w, source, tag2, decided_by, tag3, modified``."""
     s = model.spec
-    fixed = weak.neighbours(strong_pass(gaps, model))
-    out = weak.decide(weak.score(fixed, model.bi, model.uni, model.prior, model.hint, s.unigram, s.backoff))
+    out = weak.decide(weak_scores(strong_pass(gaps, model), model))
     if s.final_score == "refreshed":
-        out = weak.refresh(out, model.bi, model.uni, model.prior)
+        out = weak.refresh(out, model.bi, model.uni, model.prior, hint=model.hint)
+    elif s.final_score == "mean3":
+        out = weak.mean3(out, model.bi, model.hint)
     if apply_override and model.override is not None:
         out = correct.apply(out, model.override, model.hint)
     else:
@@ -112,7 +120,7 @@ def fit_limits(dev: DataFrame, model: SegModel) -> DataFrame:
     attached = strong.attach(dev, model.tri, model.hint, s.trigram == "full", s.windows)
     first = tune.choose_strong(tune.strong_curve(tune.strong_histogram(attached), s.step), s.strong_target)
     half = replace(model, limits=first.withColumn("weak_lo", F.lit(0)).withColumn("weak_hi", F.lit(0)).withColumn("final_cut", F.lit(0)))
-    scored = weak.score(weak.neighbours(strong_pass(dev, half)), model.bi, model.uni, model.prior, model.hint, s.unigram, s.backoff)
+    scored = weak_scores(strong_pass(dev, half), half)
     second = tune.choose_weak(tune.weak_curve(tune.weak_histogram(scored), s.step), s.weak_target)
     return first.join(second.withColumnRenamed("lang", "l2"), F.col("lang") == F.col("l2"), "left").select("lang", "strong_lo", "strong_hi", *[F.coalesce(c, F.lit(500)).alias(c) for c in LIMITS[2:]])
 

@@ -207,6 +207,35 @@ def weak_pass(spark, sf_dir):
     return t.groupBy("lang", "source", "decided_by").agg(F.count("*").alias("n"), F.sum("tag2").alias("ones"), F.count_if(F.col("tag2") != F.col("tag")).alias("errors"))
 
 
+def _untaught(spark, sf_dir, **spec) -> DataFrame:
+    """Test gaps by the default model with other options, without the dictionary."""
+    return pipeline.tag(corpus.gaps(parts(spark, sf_dir)[2]), model(spark, sf_dir).with_spec(**spec), False)
+
+
+WEAK_VARIANTS = {"windows_all": {"weak_windows": "all"}, "order3": {"weak_order": 3}, "mean3": {"final_score": "mean3"}}
+
+
+def _weak_variant(name):
+    def run(spark, sf_dir):
+        t = metrics.scored(_untaught(spark, sf_dir, **WEAK_VARIANTS[name])).where("tag1 is null")
+        return t.groupBy("lang", "source", "decided_by").agg(F.count("*").alias("n"), F.sum("tag2").alias("ones"), F.count_if(F.col("tag2") != F.col("tag")).alias("errors"))
+
+    QUERIES[f"weak_{name}"] = run
+
+
+for _name in WEAK_VARIANTS:
+    _weak_variant(_name)
+
+
+@query
+def ablation_words(spark, sf_dir):
+    """Word scores of the whole method, without the dictionary, and of each option without it."""
+    each = [metrics.words(tagged(spark, sf_dir)).withColumn("setting", F.lit("whole"))]
+    for name, spec in {"no_override": {}, "no_backoff": {"backoff": False}, **WEAK_VARIANTS}.items():
+        each.append(metrics.words(_untaught(spark, sf_dir, **spec)).withColumn("setting", F.lit(name)))
+    return reduce(DataFrame.unionByName, [e.select("lang", "gold", "pred", "hits", "f", "setting") for e in each])
+
+
 @query
 def unigram_backoff(spark, sf_dir):
     t = metrics.scored(tagged(spark, sf_dir))
@@ -347,9 +376,20 @@ def subset_recall(spark, sf_dir):
 # --- Baselines ---------------------------------------------------------------------------------------------------------
 
 
-def _earlier(spark, sf_dir):
+def _earlier(spark, sf_dir, cut=500, tags=False):
     m = model(spark, sf_dir)
-    return baselines.earlier_method(corpus.gaps(parts(spark, sf_dir)[2]), m.bi, m.tri, m.uni, m.prior)
+    return baselines.earlier_method(corpus.gaps(parts(spark, sf_dir)[2]), m.bi, m.tri, m.uni, m.prior, cut, tags=tags, hint=m.hint)
+
+
+@query
+def earlier_cut(spark, sf_dir):
+    """The earlier method's cut, fitted on the dev fold as the two-pass limits are."""
+
+    def make():
+        m = model(spark, sf_dir)
+        return keeper(spark)(baselines.fit_cut(corpus.gaps(parts(spark, sf_dir)[1]), m.bi, m.uni, m.prior, hint=m.hint))
+
+    return kept(spark, sf_dir, "earlier_cut", make)
 
 
 @query
@@ -379,8 +419,10 @@ def method_comparison(spark, sf_dir):
     pick = ("lang", "gold", "pred", "hits", "f")
     a = metrics.words(tagged(spark, sf_dir)).select(*pick, F.lit("two_pass").alias("method"))
     b = metrics.words(_earlier(spark, sf_dir)).select(*pick, F.lit("earlier").alias("method"))
+    cut = earlier_cut(spark, sf_dir)
+    fair = [metrics.words(_earlier(spark, sf_dir, cut, tags)).select(*pick, F.lit(name).alias("method")) for name, tags in (("earlier_fitted", False), ("earlier_tagged", True))]
     c = metrics.words(baselines.prior_floor(corpus.gaps(parts(spark, sf_dir)[2]))).select(*pick, F.lit("floor").alias("method"))
-    return a.unionByName(b).unionByName(c)
+    return reduce(DataFrame.unionByName, [a, b, *fair, c])
 
 
 @query

@@ -200,3 +200,30 @@ def test_options_run(real):
 
 def test_default_limits_fall_with_word_length():
     assert tune.default_limits(1.6)["final_cut"] > tune.default_limits(3.2)["final_cut"]
+
+
+def test_weak_options(spark, model):
+    """A gap with a fixed neighbour: the three bigrams' mean, and the trigram given that neighbour."""
+    from gapseg.operators import weak
+
+    gaps = corpus.gaps(corpus.blind(corpus.sentences(texts(spark, "abc"))))
+    fixed = weak.neighbours(pipeline.strong_pass(gaps, model))
+    got = {}
+    for name, kw in (("centre", {}), ("all", {"windows": "all"}), ("order3", {"order": 3, "tri": model.tri})):
+        got[name] = weak.score(fixed, model.bi, model.uni, model.prior, **kw).where("gap = 2").first()
+    # Left tag 0: bc [0,.,1] is 2 of 2; ab [1,0,.] is 3 of 3 in front; abc [0,.] is 2 of 2.
+    assert (got["centre"].w, got["centre"].source) == (1.0, "ext2")
+    assert (got["all"].w, got["all"].source) == (1.0, "ext2")
+    assert (got["order3"].w, got["order3"].source) == (1.0, "tri")
+    first = weak.score(fixed.withColumn("left", F.lit(None).cast("int")), model.bi, model.uni, model.prior, windows="all").where("gap = 2").first()
+    # bc [.,.,1] 2 of 3, ab [1,.,.] 3 of 4 at its last place.
+    assert first.w == pytest.approx((2 / 3 + 3 / 4) / 2)
+    with pytest.raises(ValueError):
+        weak.score(fixed, model.bi, model.uni, model.prior, windows="two")
+
+
+def test_earlier_cut_is_the_best(spark, model):
+    gaps = corpus.gaps(corpus.sentences(texts(spark, "ab c", "a bd", "abd", "ab cd")))
+    wrong = lambda cut: baselines.bigram_only(gaps, model.bi, model.uni, model.prior, cut).where("gap > 0 and tag2 <> tag").count()
+    best = baselines.fit_cut(gaps, model.bi, model.uni, model.prior)
+    assert wrong(best) == min(wrong(c) for c in (0, 250, 500, 700, 900, 1000))
