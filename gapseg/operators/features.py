@@ -11,7 +11,7 @@ from itertools import product
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from gapseg.functions.ratio import total
+from gapseg.functions.ratio import share, total
 from gapseg.schema import require
 
 UNI, BI, TRI, TRI_FULL = (1, "11"), (2, "111"), (3, "0110"), (3, "1111")
@@ -66,3 +66,38 @@ def marginal(df: DataFrame, places: int, target: int, fixed: dict[int, int] | No
     fixed = fixed or {}
     ok = [p for p in patterns("1" * places) if all(p[i] == str(v) for i, v in fixed.items())]
     return [total(["n" + p for p in ok if p[target] == "1"]), total(["n" + p for p in ok])]
+
+
+def count_once(sents: DataFrame) -> DataFrame:
+    """``lang, key, bits, n``: every run of three characters (shorter at the end) with its four tags as bits; one shuffle.
+
+    All classes of up to three characters are sums of this table (``family``), so a corpus is read once.
+    """
+    require(sents, "lang", "chars", "tags")
+    tag = lambda i: F.coalesce(F.get("tags", i), F.lit(1))
+    cell = lambda i: F.struct(
+        F.array_join(F.slice("chars", i + 1, 3), "").alias("key"), (tag(i) * 8 + tag(i + 1) * 4 + tag(i + 2) * 2 + tag(i + 3)).cast("int").alias("bits")
+    )
+    runs = F.transform(F.sequence(F.lit(0), F.size("chars") - 1), cell)
+    rows = sents.where(F.size("chars") >= 1).select("lang", F.explode(runs).alias("w")).select("lang", "w.*")
+    return rows.groupBy("lang", "key", "bits").agg(F.count("*").alias("n"))
+
+
+def family(once: DataFrame, n: int, mask: str, lead: bool = False) -> DataFrame:
+    """``count_class(.., n, mask, lead)`` from the table of ``count_once``."""
+    kept = [j for j, m in enumerate(mask) if m == "1"]
+    held = lambda places, values: (F.col("bits").bitwiseAND(F.lit(sum(8 >> j for j in places))) == sum(8 >> j for j, v in zip(places, values) if v == "1"))
+    count = lambda places, values: F.sum(F.when(held(places, values), F.col("n")).otherwise(0))
+    counters = [count(kept, p).alias("n" + p) for p in patterns(mask)]
+    if lead:
+        counters += [count([0], v).alias(f"m{v}") for v in "01"]
+    rows = once.where(F.length("key") >= n).select("lang", F.substring("key", 1, n).alias("key"), "bits", "n")
+    return rows.groupBy("lang", "key").agg(*counters, F.sum("n").alias("total"))
+
+
+def boundary_rate(once: DataFrame) -> DataFrame:
+    """``lang, rate``: share of boundaries among gaps inside sentences; each sentence has one run of a single character."""
+    n = F.col("n")
+    some = lambda c: F.sum(F.when(c, n).otherwise(0))
+    lines, ones = some(F.length("key") == 1), some(F.col("bits").bitwiseAND(F.lit(8)) == 8)
+    return once.groupBy("lang").agg(lines.alias("lines"), ones.alias("ones"), F.sum("n").alias("all")).select("lang", share(F.col("ones") - F.col("lines"), F.col("all") - F.col("lines")).alias("rate"))

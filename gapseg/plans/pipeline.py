@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from gapseg.functions.ratio import share
-from gapseg.operators import correct, features, metrics, post, strong, tune, weak
+from gapseg.operators import correct, features, post, strong, tune, weak
 from gapseg.schema import KEYS, LIMITS
 from gapseg.sources import corpus
 
@@ -78,10 +78,11 @@ class SegModel:
         return replace(self, spec=replace(self.spec, **changes))
 
 
-def count_tables(sents: DataFrame, spec: ModelSpec) -> dict[str, DataFrame]:
-    tri = features.count_tri(sents, outer=spec.trigram == "full", lead=True)
-    rate = metrics.length_stats(corpus.gaps(sents)).select("lang", F.col("boundary_rate").alias("rate"))
-    return {"uni": features.count_uni(sents), "bi": features.count_bi(sents), "tri": features.prune(tri, spec.min_trigram), "prior": rate}
+def count_tables(sents: DataFrame, spec: ModelSpec, keep=None) -> dict[str, DataFrame]:
+    """All tables of counts from one pass over the sentences."""
+    once = (keep or (lambda df: df))(features.count_once(sents))
+    tri = features.family(once, *features.TRI_FULL) if spec.trigram == "full" else features.family(once, *features.TRI, lead=True)
+    return {"uni": features.family(once, *features.UNI), "bi": features.family(once, *features.BI), "tri": features.prune(tri, spec.min_trigram), "prior": features.boundary_rate(once)}
 
 
 def fixed_limits(langs: DataFrame, limits: dict[str, int] | None = None) -> DataFrame:
@@ -131,7 +132,7 @@ def fit(train: DataFrame, spec: ModelSpec | None = None, dev: DataFrame | None =
     ``keep`` maps a frame to a stored one (a function that writes and reads back); without it the plan stays lazy.
     """
     spec, keep = spec or ModelSpec(), keep or (lambda df: df)
-    parts = {k: keep(v) for k, v in count_tables(train, spec).items()}
+    parts = {k: keep(v) for k, v in count_tables(train, spec, keep).items()}
     model = SegModel(spec, **parts, limits=fixed_limits(parts["prior"], limits)).sized()
     if limits is None and dev is not None:
         model.limits = keep(fit_limits(corpus.gaps(dev), model))
