@@ -1,8 +1,8 @@
 """Sharding in Hilbert-curve order: several metadata dimensions quantised, sorted by curve index, cut into runs.
 
 Each dimension is cut into ``2**bits`` cells at its own quantiles, so a hot value does not swallow the curve.  Numbers
-use approximate quantiles; strings are ordered by value with their cumulative share while there are at most
-``most_values`` of them (checked), else by a number made of their first seven bytes.  Rows are ordered by (curve index,
+use approximate quantiles, strings the cumulative share of smaller whole values, by one rule at every number of values.
+``run_index`` holds the bounds of each run and ``prune`` the runs a query has to read.  Rows are ordered by (curve index,
 text checksum, id, size, whole other order columns), and dealt by range over that whole key, so equal keys of a hot cell
 still spread over tasks.  Row numbers come from each range's row count: no window over the whole table.
 
@@ -17,11 +17,11 @@ from __future__ import annotations
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from gapseg.llm.common import Scratch, slots, small, table
+from gapseg.llm.common import Scratch, slots, table
 
 
 def hilbert_index(cells: np.ndarray, bits: int) -> np.ndarray:
@@ -52,37 +52,58 @@ def hilbert_index(cells: np.ndarray, bits: int) -> np.ndarray:
     return out
 
 
-def prefix_number(c):
-    """Order-preserving number of a string's first seven bytes."""
-    head = F.rpad(F.substring(F.hex(F.encode(c, "UTF-8")), 1, 14), 14, "0")
-    return F.conv(head, 16, 10).cast("double")
-
-
-def quantiser(df: DataFrame, name: str, bits: int, most_values: int):
+def value_cuts(df: DataFrame, name: str, cells: int, scratch: Scratch) -> list[str]:
+    """Whole values, at most ``cells - 1`` and in order, at which the cumulative share of smaller values reaches 1, 2, .. parts of ``cells``.
+
+    Values are counted with a map-side sum, dealt by range and summed up range by range; only the cuts reach the driver.
+    """
+    spark = df.sparkSession
+    counts = df.where(F.col(name).isNotNull()).groupBy(F.col(name).cast("string").alias("v")).agg(F.count("*").alias("n"))
+    ranged = scratch.save(counts.repartitionByRange(slots(spark), "v").withColumn("part", F.spark_partition_id()))
+    sums, offsets, total = sorted(tuple(r) for r in ranged.groupBy("part").agg(F.sum("n")).collect()), [], 0
+    for part, n in sums:
+        offsets.append((part, total))
+        total += n
+    if not total:
+        return []
+    starts = F.broadcast(spark.createDataFrame(offsets, "p int, start long"))
+    before = F.col("start") + F.sum("n").over(Window.partitionBy("part").orderBy("v")) - F.col("n")
+    # Cell numbers fit a decimal for any row count.
+    cell = F.expr(f"cast(cast(before as decimal(30,0)) * {cells} div {total} as int)")
+    rows = ranged.join(starts, F.col("part") == F.col("p")).withColumn("before", before).groupBy(cell.alias("cell")).agg(F.min("v").alias("v"))
+    first = sorted((r.cell, r.v) for r in rows.collect())
+    return [next(v for c, v in first if c >= i) for i in range(1, first[-1][0] + 1)]
+
+
+def quantiser(df: DataFrame, name: str, bits: int, scratch: Scratch):
     """Column of the dimension's cell, 0 to ``2**bits - 1``; null is cell 0."""
     cells, kind = 1 << bits, df.schema[name].dataType
     if isinstance(kind, (T.StringType, T.BooleanType)):
-        rows = small(df.groupBy(F.col(name).cast("string").alias("v")).count(), most_values)
-        if rows is not None:
-            rows, total, before, cell = sorted((r for r in rows if r.v is not None), key=lambda r: r.v), sum(r["count"] for r in rows), 0, {}
-            for r in rows:
-                cell[r.v] = min(cells - 1, before * cells // total)
-                before += r["count"]
-            if not cell:
-                return F.lit(0)
-            return F.coalesce(F.try_element_at(F.create_map(*[F.lit(x) for kv in cell.items() for x in kv]), F.col(name).cast("string")), F.lit(0))
-        value = prefix_number(F.col(name).cast("string"))
+        value, cuts = F.col(name).cast("string"), value_cuts(df, name, cells, scratch)
     else:
         value = F.col(name).cast("double")
-    cuts = df.select(F.percentile_approx(value, [i / cells for i in range(1, cells)], 20 * cells)).first()[0] or []
-    cuts = sorted({float(c) for c in cuts})
-    # Count of cuts at or below the value, by binary search in an ordered literal array.
-    return F.coalesce(F.size(F.filter(F.array(*[F.lit(c) for c in cuts]), lambda c: c <= value)), F.lit(0)) if cuts else F.lit(0)
+        cuts = df.select(F.percentile_approx(value, [i / cells for i in range(1, cells)], 20 * cells)).first()[0] or []
+        cuts = sorted({float(c) for c in cuts})
+    # Count of cuts at or below the value.
+    return F.when(value.isNull(), 0).otherwise(F.size(F.filter(F.array(*[F.lit(c) for c in cuts]), lambda c: c <= value))) if cuts else F.lit(0)
+
+
+def run_index(placed: DataFrame, n_dims: int, run_rows: int = 10_000) -> DataFrame:
+    """``run, n_rows, lo0, hi0, nulls0, ..``: bounds of every run of ``run_rows`` rows in curve order, the table a reader prunes files by."""
+    bounds = [c for i in range(n_dims) for c in (F.min(f"d{i}").alias(f"lo{i}"), F.max(f"d{i}").alias(f"hi{i}"), F.count_if(F.col(f"d{i}").isNull()).alias(f"nulls{i}"))]
+    return placed.groupBy(F.expr(f"place div {run_rows}").alias("run")).agg(F.count("*").alias("n_rows"), *bounds)
+
+
+def prune(index: DataFrame, ranges: dict[int, tuple]) -> DataFrame:
+    """Runs that can hold rows whose dimension ``i`` lies in ``ranges[i]`` (both ends included), for every ``i`` given."""
+    for i, (lo, hi) in ranges.items():
+        index = index.where((F.col(f"lo{i}") <= F.lit(hi)) & (F.col(f"hi{i}") >= F.lit(lo)))
+    return index
 
 
 def shards(
     docs: DataFrame, dims: tuple[str, ...] = ("lang", "source", "n_chars"), n_shards: int = 8, law: str = "rows", bits: int = 5,
-    id_col: str = "doc_id", text_col: str = "text", most_values: int = 256,
+    id_col: str = "doc_id", text_col: str = "text",
 ) -> DataFrame:
     """``doc_id, size, text_crc32, curve, shard, slot`` and the order number ``place`` of every row."""
     if law not in ("rows", "bytes"):
@@ -91,7 +112,7 @@ def shards(
     body = F.encode(F.coalesce(F.col(text_col), F.lit("")), "UTF-8")
     narrow = docs.select(F.col(id_col).alias("doc_id"), (F.octet_length(body) + 1).cast("long").alias("size"), F.crc32(body).alias("text_crc32"), *[F.col(d).alias(f"d{i}") for i, d in enumerate(dims)])
     narrow = scratch.save(narrow)
-    cells = [quantiser(narrow, f"d{i}", bits, most_values).cast("long") for i in range(len(dims))]
+    cells = [quantiser(narrow, f"d{i}", bits, scratch).cast("long") for i in range(len(dims))]
 
     @F.pandas_udf("long")
     def curve(*cols: pd.Series) -> pd.Series:
@@ -114,8 +135,6 @@ def shards(
         # Shard s holds the places from ceil(s * total / n) on.
         shard = F.expr(f"cast(place * {n_shards} div {max(total, 1)} as int)")
         return placed.withColumn("shard", shard).withColumn("slot", F.expr(f"place - (cast(shard as long) * {total} + {n_shards - 1}) div {n_shards}"))
-    from pyspark.sql.window import Window
-
     run = F.sum("size").over(Window.partitionBy("part").orderBy("at").rowsBetween(Window.unboundedPreceding, Window.currentRow))
     middle = F.col("bytes_before") + run - F.col("size") / 2
     placed = placed.withColumn("shard", F.least(F.lit(n_shards - 1), F.floor(middle * n_shards / F.lit(max(total_bytes, 1)))).cast("int"))
