@@ -26,8 +26,11 @@ def grid(spark, step: int) -> DataFrame:
 def strong_curve(hist: DataFrame, step: int = 10) -> DataFrame:
     """``lang, t, up, up_wrong, down, down_wrong``: gaps fixed and wrong if the high (the low) limit were ``t``.
 
-    A theta join of the grid with at most a million bins a language.
+    Either limit reads one of the two bins, so the grid meets at most 2002 sums a language.
     """
+    none = F.lit(None).cast(hist.schema["lo_bin"].dataType)
+    sides = F.explode(F.array(F.struct(F.col("lo_bin"), none.alias("hi_bin")), F.struct(none.alias("lo_bin"), F.col("hi_bin")))).alias("side")
+    hist = hist.select("lang", sides, "n0", "n1").groupBy("lang", "side.lo_bin", "side.hi_bin").agg(F.sum("n0").alias("n0"), F.sum("n1").alias("n1"))
     up, down = F.col("lo_bin") >= F.col("t"), F.col("hi_bin") <= F.col("t")
     n = F.col("n0") + F.col("n1")
     z = F.lit(0)

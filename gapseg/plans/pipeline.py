@@ -115,14 +115,14 @@ def tag(gaps: DataFrame, model: SegModel, apply_override: bool = True) -> DataFr
     return post.run(out)
 
 
-def fit_limits(dev: DataFrame, model: SegModel) -> DataFrame:
+def fit_limits(dev: DataFrame, model: SegModel, keep=lambda df: df) -> DataFrame:
     """Five limits a language from dev gaps: strong ones first, weak ones on what those leave open."""
     s = model.spec
     attached = strong.attach(dev, model.tri, model.hint, s.trigram == "full", s.windows)
-    first = tune.choose_strong(tune.strong_curve(tune.strong_histogram(attached), s.step), s.strong_target)
+    first = keep(tune.choose_strong(tune.strong_curve(tune.strong_histogram(attached), s.step), s.strong_target))
     half = replace(model, limits=first.withColumn("weak_lo", F.lit(0)).withColumn("weak_hi", F.lit(0)).withColumn("final_cut", F.lit(0)))
     scored = weak_scores(strong_pass(dev, half), half)
-    second = tune.choose_weak(tune.weak_curve(tune.weak_histogram(scored), s.step), s.weak_target)
+    second = tune.choose_weak(tune.weak_curve(keep(tune.weak_histogram(scored)), s.step), s.weak_target)
     return first.join(second.withColumnRenamed("lang", "l2"), F.col("lang") == F.col("l2"), "left").select("lang", "strong_lo", "strong_hi", *[F.coalesce(c, F.lit(500)).alias(c) for c in LIMITS[2:]])
 
 
@@ -135,7 +135,7 @@ def fit(train: DataFrame, spec: ModelSpec | None = None, dev: DataFrame | None =
     parts = {k: keep(v) for k, v in count_tables(train, spec, keep).items()}
     model = SegModel(spec, **parts, limits=fixed_limits(parts["prior"], limits)).sized()
     if limits is None and dev is not None:
-        model.limits = keep(fit_limits(corpus.gaps(dev), model))
+        model.limits = keep(fit_limits(corpus.gaps(dev), model, keep))
     if override:
         model.override = keep(correct.learn(tag(corpus.gaps(train), model, False), spec.override, spec.override_min))
     return model
