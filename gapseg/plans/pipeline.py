@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from gapseg.functions.ratio import share
-from gapseg.operators import correct, features, post, strong, tune, weak
+from gapseg.operators import correct, dense, features, post, strong, tune, weak
 from gapseg.schema import KEYS, LIMITS
 from gapseg.sources import corpus
 
@@ -80,7 +80,11 @@ class SegModel:
 
 def count_tables(sents: DataFrame, spec: ModelSpec, keep=None) -> dict[str, DataFrame]:
     """All tables of counts from one pass over the sentences."""
-    once = (keep or (lambda df: df))(features.count_once(sents))
+    return class_tables((keep or (lambda df: df))(features.count_once(sents)), spec)
+
+
+def class_tables(once: DataFrame, spec: ModelSpec) -> dict[str, DataFrame]:
+    """All tables of counts from the table of ``count_once``."""
     tri = features.family(once, *features.TRI_FULL) if spec.trigram == "full" else features.family(once, *features.TRI, lead=True)
     return {"uni": features.family(once, *features.UNI), "bi": features.family(once, *features.BI), "tri": features.prune(tri, spec.min_trigram), "prior": features.boundary_rate(once)}
 
@@ -123,6 +127,10 @@ def fit_limits(dev: DataFrame, model: SegModel, keep=lambda df: df) -> DataFrame
     half = replace(model, limits=first.withColumn("weak_lo", F.lit(0)).withColumn("weak_hi", F.lit(0)).withColumn("final_cut", F.lit(0)))
     scored = weak_scores(strong_pass(dev, half), half)
     second = tune.choose_weak(tune.weak_curve(keep(tune.weak_histogram(scored)), s.step), s.weak_target)
+    return both_limits(first, second)
+
+
+def both_limits(first: DataFrame, second: DataFrame) -> DataFrame:
     return first.join(second.withColumnRenamed("lang", "l2"), F.col("lang") == F.col("l2"), "left").select("lang", "strong_lo", "strong_hi", *[F.coalesce(c, F.lit(500)).alias(c) for c in LIMITS[2:]])
 
 
@@ -141,6 +149,45 @@ def fit(train: DataFrame, spec: ModelSpec | None = None, dev: DataFrame | None =
     return model
 
 
+def by_arrays(model: SegModel) -> bool:
+    """Whether ``dense`` has the model's options and its tables are small enough for it; else the join-based plan is taken."""
+    s, usual = model.spec, ModelSpec()
+    same = all(getattr(s, n) == getattr(usual, n) for n in ("trigram", "vote", "missing", "unigram", "strict"))
+    return same and s.final_score in ("same", "mean3") and model.hint is not None and not post.RULES
+
+
+def count_texts(train: DataFrame, spec: ModelSpec | None = None, keep=None) -> SegModel:
+    """A model with counts and the default limits only, from ``lang, doc_id, text``."""
+    spec, keep = spec or ModelSpec(), keep or (lambda df: df)
+    parts = {k: keep(v) for k, v in class_tables(keep(dense.count_once(train)), spec).items()}
+    return SegModel(spec, **parts, limits=fixed_limits(parts["prior"])).sized()
+
+
+def fit_text_limits(model: SegModel, dev: DataFrame, keep=None) -> SegModel:
+    """The model with limits fitted on ``lang, doc_id, text``."""
+    keep, s = keep or (lambda df: df), model.spec
+    if not by_arrays(model) or s.windows != 3 or s.weak_windows != "centre" or s.weak_order != 2 or not s.backoff:
+        return replace(model, limits=keep(fit_limits(corpus.gaps(corpus.sentences(dev)), model, keep)))
+    hist = keep(dense.strong_histogram(dev, dense.load(model, False)))
+    first = keep(tune.choose_strong(tune.strong_curve(hist, s.step), s.strong_target))
+    half = replace(model, limits=first.withColumn("weak_lo", F.lit(0)).withColumn("weak_hi", F.lit(0)).withColumn("final_cut", F.lit(0)))
+    weak_hist = keep(dense.weak_histogram(dev, dense.load(half, False)))
+    return replace(model, limits=keep(both_limits(first, tune.choose_weak(tune.weak_curve(weak_hist, s.step), s.weak_target))))
+
+
+def text_four_grams(model: SegModel, train: DataFrame) -> DataFrame:
+    """``correct.four_grams`` of ``lang, doc_id, text`` tagged without the dictionary."""
+    s = model.spec
+    if by_arrays(model):
+        return dense.four_grams(train, dense.load(model, False), options(s))
+    return correct.four_grams(tag(corpus.gaps(corpus.sentences(train)), model, False))
+
+
+def options(spec: ModelSpec) -> dict:
+    """What ``dense`` reads of a spec."""
+    return {n: getattr(spec, n) for n in ("windows", "backoff", "weak_windows", "weak_order", "final_score")}
+
+
 def rebuild(tagged: DataFrame, column: str = "tag3", keys=KEYS) -> DataFrame:
     """``keys, segmented, n_words`` from tagged gaps; a sentence's characters are gathered in order."""
     piece = F.concat(F.when((F.col(column) == 1) & (F.col("gap") > 0), " ").otherwise(""), F.col("r0"))

@@ -3,13 +3,14 @@
 from __future__ import annotations
 
 import uuid
+from dataclasses import replace
 from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from gapseg.functions.ratio import share
-from gapseg.operators import baselines, correct, features, metrics, strong, terms, tune, weak
+from gapseg.operators import baselines, correct, dense, features, metrics, strong, terms, tune, weak
 from gapseg.plans import pipeline
 from gapseg.plans.pipeline import ModelSpec, SegModel
 from gapseg.plans.store import keeper, shared_dir
@@ -44,16 +45,64 @@ def parts(spark, sf_dir):
     return [corpus.sentences(d) for d in corpus.split(docs(spark, sf_dir))]
 
 
+def folds(spark, sf_dir) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """Texts of train, dev and test."""
+    return corpus.split(docs(spark, sf_dir))
+
+
+def counts(spark, sf_dir) -> SegModel:
+    """The default model's counts of train, with the default limits; stored once."""
+    return kept(spark, sf_dir, "counts", lambda: pipeline.count_texts(folds(spark, sf_dir)[0], ModelSpec(), keeper(spark)))
+
+
+def limited(spark, sf_dir) -> SegModel:
+    """The counts with limits fitted on dev; stored once."""
+    return kept(spark, sf_dir, "limited", lambda: pipeline.fit_text_limits(counts(spark, sf_dir), folds(spark, sf_dir)[1], keeper(spark)))
+
+
 def model(spark, sf_dir) -> SegModel:
     """The default model: train counts, limits fitted on dev, override learnt on train; stored once."""
 
     def make():
-        train, dev, _ = parts(spark, sf_dir)
-        return pipeline.fit(train, ModelSpec(), dev, keep=keeper(spark))
+        m = limited(spark, sf_dir)
+        return replace(m, override=keeper(spark)(correct.choose(_train_counts(spark, sf_dir), m.spec.override, m.spec.override_min)))
 
     return kept(spark, sf_dir, "model", make)
 
 
+def arrays(spark, sf_dir, stage=model) -> dense.Model | None:
+    """A model for the passes over whole lines, or None if it is too large for them."""
+    m = stage(spark, sf_dir)
+    return kept(spark, sf_dir, f"arrays of {stage.__name__}", lambda: dense.load(m)) if pipeline.by_arrays(m) else None
+
+
+def by_words(spark, sf_dir, texts: DataFrame, settings: dict[str, dict], stage=model) -> DataFrame | None:
+    """Word measures of each setting over texts in whole lines, or None if the model is too large for that."""
+    found = arrays(spark, sf_dir, stage)
+    return None if found is None else dense.words(texts, found, settings)
+
+
+def test_texts(spark, sf_dir) -> DataFrame:
+    return folds(spark, sf_dir)[2]
+
+
+def counted(spark, sf_dir, *columns) -> DataFrame:
+    """Test gaps by language and ``columns`` with their number ``n``."""
+    found = arrays(spark, sf_dir)
+    if found is not None:
+        return dense.counted(test_texts(spark, sf_dir), found, columns)
+    t = metrics.scored(pipeline.confidence(tagged(spark, sf_dir))).withColumn("bin", F.floor(F.col("margin") * 1000 / 50).cast("int"))
+    return t.groupBy("lang", *columns).agg(F.count("*").alias("n"))
+
+
+def number(*conditions):
+    """How many of counted gaps fulfil the conditions."""
+    out = F.lit(True)
+    for c in conditions:
+        out = out & c
+    return F.sum(F.when(out, F.col("n")).otherwise(F.lit(0)))
+
+
 def tagged(spark, sf_dir) -> DataFrame:
     """Test gaps with all decisions."""
     return pipeline.tag(corpus.gaps(parts(spark, sf_dir)[2]), model(spark, sf_dir))
@@ -68,6 +117,10 @@ def gap_table_counts(spark, sf_dir):
     return g.groupBy("lang").agg(F.count_if(F.col("gap") == 0).alias("sentences"), F.count("*").alias("chars"), F.count_if(F.col("gap") > 0).alias("gaps"), F.sum("tag").alias("words"), F.max("n_chars").alias("longest"))
 
 
+def _train_texts(spark, sf_dir):
+    return folds(spark, sf_dir)[0]
+
+
 def _train(spark, sf_dir):
     return parts(spark, sf_dir)[0]
 
@@ -104,7 +157,7 @@ def feature_class_c2t1(spark, sf_dir):
 
 @query
 def bigram_marginals(spark, sf_dir):
-    m = model(spark, sf_dir)
+    m = counts(spark, sf_dir)
     cols = []
     for name, fixed in (("simple", {}), ("left0", {0: 0}), ("right1", {2: 1}), ("both0", {0: 0, 2: 0})):
         n1, n = features.marginal(m.bi, 3, 1, fixed)
@@ -114,7 +167,7 @@ def bigram_marginals(spark, sf_dir):
 
 @query
 def trigram_pruned(spark, sf_dir):
-    return features.prune(model(spark, sf_dir).tri, 4).select("lang", "key", "total")
+    return features.prune(counts(spark, sf_dir).tri, 4).select("lang", "key", "total")
 
 
 @query
@@ -125,7 +178,7 @@ def class_cell_counts(spark, sf_dir):
 
 @query
 def feature_census(spark, sf_dir):
-    m = model(spark, sf_dir)
+    m = counts(spark, sf_dir)
     return metrics.feature_census(m.tri, m.bi, m.uni)
 
 
@@ -139,7 +192,7 @@ def mean_word_length(spark, sf_dir):
 
 @query
 def unanimous_vote(spark, sf_dir):
-    g = strong.unanimous(corpus.gaps(parts(spark, sf_dir)[2]), model(spark, sf_dir).tri)
+    g = strong.unanimous(corpus.gaps(parts(spark, sf_dir)[2]), counts(spark, sf_dir).tri)
     rows = metrics.scored(g).groupBy("lang").agg(F.count("*").alias("positions"), F.count("vote").alias("decided"), F.count_if(F.col("vote") != F.col("tag")).alias("errors"))
     return rows
 
@@ -148,22 +201,36 @@ def _strong_counts(g):
     return metrics.scored(g).groupBy("lang").agg(F.count("*").alias("positions"), F.count_if(F.col("tag1") == 1).alias("ones"), F.count_if(F.col("tag1") == 0).alias("zeros"), F.count_if(F.col("tag1") != F.col("tag")).alias("errors"))
 
 
+def _strong_texts(spark, sf_dir, windows=3):
+    """The same counts over whole lines."""
+    found = arrays(spark, sf_dir, limited)
+    if found is None:
+        return _strong_counts(pipeline.strong_pass(corpus.gaps(parts(spark, sf_dir)[2]), limited(spark, sf_dir).with_spec(windows=windows)))
+    t = dense.strong_counts(test_texts(spark, sf_dir), found, windows)
+    return t.groupBy("lang").agg(F.sum("n").alias("positions"), number(F.col("tag1") == 1).alias("ones"), number(F.col("tag1") == 0).alias("zeros"), number(F.col("tag1") != F.col("tag")).alias("errors"))
+
+
 @query
 def strong_pass(spark, sf_dir):
-    return _strong_counts(pipeline.strong_pass(corpus.gaps(parts(spark, sf_dir)[2]), model(spark, sf_dir)))
+    return _strong_texts(spark, sf_dir)
+
+
+@query
+def strong_two_windows(spark, sf_dir):
+    return _strong_texts(spark, sf_dir, 2)
 
 
 @query
 def strong_pass_smj(spark, sf_dir):
     """The same with shuffled lookups, for tables beyond the broadcast bound."""
-    m = model(spark, sf_dir)
+    m = limited(spark, sf_dir)
     return _strong_counts(strong.fix(corpus.gaps(parts(spark, sf_dir)[2]), m.tri, m.limits, hint="merge"))
 
 
 @query
 def strong_pass_dedup(spark, sf_dir):
     """The same by distinct contexts: a gap's decision depends on five characters, so equal contexts are scored once."""
-    m = model(spark, sf_dir)
+    m = limited(spark, sf_dir)
     g = metrics.scored(corpus.gaps(parts(spark, sf_dir)[2]))
     context = ["lang", "l2", "l1", "r0", "r1", "r2"]
     once = g.groupBy(*context).agg(F.count("*").alias("n"), F.sum("tag").alias("n1")).withColumn("gap", F.lit(1))
@@ -175,7 +242,7 @@ def strong_pass_dedup(spark, sf_dir):
 
 def _votes(name, **kw):
     def run(spark, sf_dir):
-        m = model(spark, sf_dir)
+        m = limited(spark, sf_dir)
         return _strong_counts(strong.fix(corpus.gaps(parts(spark, sf_dir)[2]), m.tri, m.limits, bi=m.bi, hint=m.hint, **kw))
 
     run.__name__ = name
@@ -186,7 +253,6 @@ _votes("strong_mean_vote", vote="mean")
 _votes("strong_majority_vote", vote="majority")
 _votes("strong_block_missing", missing="block")
 _votes("strong_backoff_missing", missing="backoff")
-_votes("strong_two_windows", windows=2)
 
 
 @query
@@ -230,10 +296,15 @@ for _name in WEAK_VARIANTS:
 @query
 def ablation_words(spark, sf_dir):
     """Word scores of the whole method, without the dictionary, and of each option without it."""
+    pick = ("lang", "gold", "pred", "hits", "f", "setting")
+    untaught = {"no_override": {}, "no_backoff": {"backoff": False}, **WEAK_VARIANTS}
+    fast = by_words(spark, sf_dir, test_texts(spark, sf_dir), {"whole": {}} | {k: v | {"override": False} for k, v in untaught.items()})
+    if fast is not None:
+        return fast.select(*pick)
     each = [metrics.words(tagged(spark, sf_dir)).withColumn("setting", F.lit("whole"))]
-    for name, spec in {"no_override": {}, "no_backoff": {"backoff": False}, **WEAK_VARIANTS}.items():
+    for name, spec in untaught.items():
         each.append(metrics.words(_untaught(spark, sf_dir, **spec)).withColumn("setting", F.lit(name)))
-    return reduce(DataFrame.unionByName, [e.select("lang", "gold", "pred", "hits", "f", "setting") for e in each])
+    return reduce(DataFrame.unionByName, [e.select(*pick) for e in each])
 
 
 @query
@@ -244,23 +315,22 @@ def unigram_backoff(spark, sf_dir):
 
 @query
 def threshold_curve(spark, sf_dir):
-    g = strong.attach(corpus.gaps(parts(spark, sf_dir)[1]), model(spark, sf_dir).tri)
-    return tune.strong_curve(tune.strong_histogram(g), 50)
+    found, m = arrays(spark, sf_dir, counts), counts(spark, sf_dir)
+    dev = folds(spark, sf_dir)[1]
+    hist = tune.strong_histogram(strong.attach(corpus.gaps(corpus.sentences(dev)), m.tri, m.hint)) if found is None else dense.strong_histogram(dev, found)
+    return tune.strong_curve(hist, 50)
 
 
 @query
 def threshold_choice(spark, sf_dir):
-    return model(spark, sf_dir).limits.select("lang", "strong_lo", "strong_hi", "weak_lo", "weak_hi", "final_cut")
+    return limited(spark, sf_dir).limits.select("lang", "strong_lo", "strong_hi", "weak_lo", "weak_hi", "final_cut")
 
 
 # --- Override ----------------------------------------------------------------------------------------------------------
 
 
 def _train_counts(spark, sf_dir):
-    def make():
-        return keeper(spark)(correct.four_grams(pipeline.tag(corpus.gaps(_train(spark, sf_dir)), model(spark, sf_dir), False)))
-
-    return kept(spark, sf_dir, "four_grams", make)
+    return kept(spark, sf_dir, "four_grams", lambda: keeper(spark)(pipeline.text_four_grams(limited(spark, sf_dir), _train_texts(spark, sf_dir))))
 
 
 @query
@@ -296,14 +366,15 @@ def error_prone_topk(spark, sf_dir):
 
 @query
 def ambiguous_gaps(spark, sf_dir):
-    c = metrics.scored(pipeline.confidence(tagged(spark, sf_dir)))
+    c = counted(spark, sf_dir, "conflict", "decided_by", "tag", "tag2")
     unsure = F.col("conflict") | (F.col("decided_by") == "final")
-    return c.groupBy("lang").agg(F.count("*").alias("positions"), F.count_if("conflict").alias("conflicts"), F.count_if(unsure).alias("ambiguous"), F.count_if(unsure & (F.col("tag2") != F.col("tag"))).alias("ambiguous_errors"))
+    return c.groupBy("lang").agg(F.sum("n").alias("positions"), number(F.col("conflict")).alias("conflicts"), number(unsure).alias("ambiguous"), number(unsure, F.col("tag2") != F.col("tag")).alias("ambiguous_errors"))
 
 
 @query
 def confidence_hist(spark, sf_dir):
-    return metrics.confidence_hist(pipeline.confidence(tagged(spark, sf_dir)))
+    c = counted(spark, sf_dir, "bin", "tag", "tag2", "conflict")
+    return c.groupBy("lang", "bin").agg(F.sum("n").alias("n"), number(F.col("tag2") != F.col("tag")).alias("errors"), number(F.col("conflict")).alias("conflicts"))
 
 
 # --- Whole method and measures -----------------------------------------------------------------------------------------
@@ -311,7 +382,8 @@ def confidence_hist(spark, sf_dir):
 
 @query
 def segment_documents(spark, sf_dir):
-    return pipeline.segment(parts(spark, sf_dir)[2], model(spark, sf_dir))
+    found = arrays(spark, sf_dir)
+    return pipeline.segment(parts(spark, sf_dir)[2], model(spark, sf_dir)) if found is None else dense.rebuild(test_texts(spark, sf_dir), found)
 
 
 @query
@@ -344,14 +416,19 @@ def tag_accuracy(spark, sf_dir):
     return metrics.tag_accuracy(tagged(spark, sf_dir))
 
 
+PRF = ("lang", "gold", "pred", "hits", "r", "p", "f")
+
+
 @query
 def word_prf(spark, sf_dir):
-    return metrics.words(tagged(spark, sf_dir))
+    fast = by_words(spark, sf_dir, test_texts(spark, sf_dir), {"whole": {}})
+    return metrics.words(tagged(spark, sf_dir)) if fast is None else fast.select(*PRF)
 
 
 @query
 def metrics_before_override(spark, sf_dir):
-    return metrics.words(tagged(spark, sf_dir), "tag2")
+    fast = by_words(spark, sf_dir, test_texts(spark, sf_dir), {"before": {"column": "tag2", "override": False}}, limited)
+    return metrics.words(pipeline.tag(corpus.gaps(parts(spark, sf_dir)[2]), limited(spark, sf_dir)), "tag2") if fast is None else fast.select(*PRF)
 
 
 @query
@@ -377,7 +454,7 @@ def subset_recall(spark, sf_dir):
 
 
 def _earlier(spark, sf_dir, cut=500, tags=False):
-    m = model(spark, sf_dir)
+    m = counts(spark, sf_dir)
     return baselines.earlier_method(corpus.gaps(parts(spark, sf_dir)[2]), m.bi, m.tri, m.uni, m.prior, cut, tags=tags, hint=m.hint)
 
 
@@ -386,25 +463,30 @@ def earlier_cut(spark, sf_dir):
     """The earlier method's cut, fitted on the dev fold as the two-pass limits are."""
 
     def make():
-        m = model(spark, sf_dir)
-        return keeper(spark)(baselines.fit_cut(corpus.gaps(parts(spark, sf_dir)[1]), m.bi, m.uni, m.prior, hint=m.hint))
+        m, found, dev = counts(spark, sf_dir), arrays(spark, sf_dir, counts), folds(spark, sf_dir)[1]
+        if found is None:
+            return keeper(spark)(baselines.fit_cut(corpus.gaps(corpus.sentences(dev)), m.bi, m.uni, m.prior, hint=m.hint))
+        hist = keeper(spark)(dense.weak_histogram(dev, found, simple=True))
+        return keeper(spark)(tune.choose_weak(tune.weak_curve(hist)).select("lang", F.col("final_cut").alias("cut")))
 
     return kept(spark, sf_dir, "earlier_cut", make)
 
 
 @query
 def biased_trigrams(spark, sf_dir):
-    return baselines.biased(model(spark, sf_dir).tri).select("lang", "key", "top", "total", "i1", "i2")
+    return baselines.biased(counts(spark, sf_dir).tri).select("lang", "key", "top", "total", "i1", "i2")
 
 
 @query
 def bigram_only(spark, sf_dir):
-    return metrics.words(_earlier(spark, sf_dir), "tag2")
+    fast = by_words(spark, sf_dir, test_texts(spark, sf_dir), {"bigram": {"earlier": 500, "column": "tag2"}}, counts)
+    return metrics.words(_earlier(spark, sf_dir), "tag2") if fast is None else fast.select(*PRF)
 
 
 @query
 def earlier_method(spark, sf_dir):
-    return metrics.words(_earlier(spark, sf_dir), "tag3")
+    fast = by_words(spark, sf_dir, test_texts(spark, sf_dir), {"earlier": {"earlier": 500}}, counts)
+    return metrics.words(_earlier(spark, sf_dir), "tag3") if fast is None else fast.select(*PRF)
 
 
 @query
@@ -417,6 +499,10 @@ def prior_floor(spark, sf_dir):
 @query
 def method_comparison(spark, sf_dir):
     pick = ("lang", "gold", "pred", "hits", "f")
+    if arrays(spark, sf_dir) is not None:
+        cuts = {r.lang: r.cut for r in earlier_cut(spark, sf_dir).collect()}
+        settings = {"two_pass": {}, "earlier": {"earlier": 500}, "earlier_fitted": {"earlier": cuts}, "earlier_tagged": {"earlier": cuts, "tags": True}, "floor": {"floor": True}}
+        return by_words(spark, sf_dir, test_texts(spark, sf_dir), settings).select(*pick, F.col("setting").alias("method"))
     a = metrics.words(tagged(spark, sf_dir)).select(*pick, F.lit("two_pass").alias("method"))
     b = metrics.words(_earlier(spark, sf_dir)).select(*pick, F.lit("earlier").alias("method"))
     cut = earlier_cut(spark, sf_dir)
@@ -428,7 +514,9 @@ def method_comparison(spark, sf_dir):
 @query
 def cross_language_matrix(spark, sf_dir):
     """Strong pass of every language's model on every language: the model's language takes the gap's place."""
-    m = model(spark, sf_dir)
+    m, found = limited(spark, sf_dir), arrays(spark, sf_dir, limited)
+    if found is not None:
+        return dense.cross_counts(test_texts(spark, sf_dir), found)
     g = metrics.scored(corpus.gaps(parts(spark, sf_dir)[2]))
     context = ["lang", "l2", "l1", "r0", "r1", "r2"]
     once = g.groupBy(*context).agg(F.count("*").alias("n"), F.sum("tag").alias("n1")).withColumn("gap", F.lit(1)).withColumnRenamed("lang", "text_lang")
@@ -441,7 +529,7 @@ def cross_language_matrix(spark, sf_dir):
 @query
 def ablation_grid(spark, sf_dir):
     """Coverage and errors of the strong pass by vote, missing-window rule, windows and frequency floor."""
-    m = model(spark, sf_dir)
+    m = limited(spark, sf_dir)
     g = corpus.gaps(parts(spark, sf_dir)[2])
     settings = {
         "default": {}, "mean": {"vote": "mean"}, "majority": {"vote": "majority"}, "block": {"missing": "block"}, "two_windows": {"windows": 2},
@@ -489,9 +577,10 @@ def damaged(spark, sf_dir) -> DataFrame:
 
 @query
 def respace_noisy(spark, sf_dir):
-    d = damaged(spark, sf_dir)
-    out = pipeline.respace(corpus.from_lines(d.select("lang", "doc_id", "sent_id", F.col("damaged").alias("line"))), model(spark, sf_dir), trust="keep")
-    return out
+    d, found = damaged(spark, sf_dir), arrays(spark, sf_dir)
+    if found is not None:
+        return dense.rebuild(d.select("lang", "doc_id", "sent_id", F.col("damaged").alias("text")), found, trust="keep")
+    return pipeline.respace(corpus.from_lines(d.select("lang", "doc_id", "sent_id", F.col("damaged").alias("line"))), model(spark, sf_dir), trust="keep")
 
 
 @query
@@ -503,7 +592,8 @@ def index_terms(spark, sf_dir):
 def segment_pages(spark, sf_dir):
     """Markup-stripped pages under the language their head names."""
     p = table(spark, sf_dir, "pages").select(F.regexp_extract("html", 'lang="([a-z]+)"', 1).alias("lang"), F.col("page_id").alias("doc_id"), F.regexp_replace("html", "<[^>]*>", "\n").alias("text"))
-    return metrics.words(pipeline.tag(corpus.gaps(corpus.sentences(p)), model(spark, sf_dir)))
+    fast = by_words(spark, sf_dir, p, {"whole": {}})
+    return metrics.words(pipeline.tag(corpus.gaps(corpus.sentences(p)), model(spark, sf_dir))) if fast is None else fast.select(*PRF)
 
 
 # --- Event time: arrivals of queries -----------------------------------------------------------------------------------
@@ -617,14 +707,14 @@ def distinct_ngrams(spark, sf_dir):
 
 @query
 def pass_stats_rollup(spark, sf_dir):
-    t = metrics.scored(tagged(spark, sf_dir))
-    return t.rollup("lang", "decided_by").agg(F.count("*").alias("n"), F.count_if(F.col("tag2") != F.col("tag")).alias("errors"))
+    t = counted(spark, sf_dir, "decided_by", "tag", "tag2")
+    return t.rollup("lang", "decided_by").agg(F.sum("n").alias("n"), number(F.col("tag2") != F.col("tag")).alias("errors"))
 
 
 @query
 def pass_stats_cube(spark, sf_dir):
-    t = metrics.scored(tagged(spark, sf_dir))
-    return t.cube("lang", "decided_by").agg(F.count("*").alias("n"), F.grouping_id().cast("int").alias("level"))
+    t = counted(spark, sf_dir, "decided_by")
+    return t.cube("lang", "decided_by").agg(F.sum("n").alias("n"), F.grouping_id().cast("int").alias("level"))
 
 
 @query
@@ -655,7 +745,7 @@ def word_numbers(spark, sf_dir):
 @query
 def ngram_ranks(spark, sf_dir):
     w = Window.partitionBy("lang").orderBy(F.desc("total"), "key")
-    b = model(spark, sf_dir).bi.select("lang", "key", "total", F.row_number().over(w).alias("rn"), F.rank().over(Window.partitionBy("lang").orderBy(F.desc("total"))).alias("rk"), F.dense_rank().over(Window.partitionBy("lang").orderBy(F.desc("total"))).alias("dr"), F.ntile(4).over(w).alias("quarter"), F.first("key").over(w).alias("top"))
+    b = counts(spark, sf_dir).bi.select("lang", "key", "total", F.row_number().over(w).alias("rn"), F.rank().over(Window.partitionBy("lang").orderBy(F.desc("total"))).alias("rk"), F.dense_rank().over(Window.partitionBy("lang").orderBy(F.desc("total"))).alias("dr"), F.ntile(4).over(w).alias("quarter"), F.first("key").over(w).alias("top"))
     return b.where("rn <= 100")
 
 
@@ -669,11 +759,11 @@ def moving_error(spark, sf_dir):
 
 @query
 def top_trigrams(spark, sf_dir):
-    return model(spark, sf_dir).tri.where("lang = 'en'").select("key", "total").orderBy(F.desc("total"), "key").limit(50)
+    return counts(spark, sf_dir).tri.where("lang = 'en'").select("key", "total").orderBy(F.desc("total"), "key").limit(50)
 
 
 def _keys(spark, sf_dir, lang):
-    return model(spark, sf_dir).tri.where(F.col("lang") == lang).select("key")
+    return counts(spark, sf_dir).tri.where(F.col("lang") == lang).select("key")
 
 
 @query
@@ -731,7 +821,7 @@ def map_functions(spark, sf_dir):
 
 @query
 def math_functions(spark, sf_dir):
-    b = model(spark, sf_dir).bi
+    b = counts(spark, sf_dir).bi
     p = share("n010", "total")
     return b.select("lang", "key", F.greatest("n000", "n010", "n111").alias("g"), F.least("n000", "n010", "n111").alias("l"), F.pmod(F.col("total"), F.lit(7)).alias("m"), F.shiftleft(F.col("total").cast("int"), 1).alias("twice"), F.width_bucket(F.coalesce(p, F.lit(0.0)), F.lit(0.0), F.lit(1.0), F.lit(10)).cast("long").alias("bucket"), F.col("total").bitwiseAND(F.lit(1)).alias("odd"), F.coalesce(F.nullif(F.col("n111"), F.lit(0)), F.lit(-1)).alias("nz"))
 
@@ -739,7 +829,7 @@ def math_functions(spark, sf_dir):
 @query
 def above_prior_bigrams(spark, sf_dir):
     """Scalar subquery, EXISTS and a common table expression: pairs likelier than their corpus rate that occur in trigrams."""
-    m = model(spark, sf_dir)
+    m = counts(spark, sf_dir)
     m.bi.createOrReplaceTempView("gs_bi")
     m.tri.createOrReplaceTempView("gs_tri")
     m.prior.createOrReplaceTempView("gs_prior")
@@ -755,7 +845,7 @@ def above_prior_bigrams(spark, sf_dir):
 @query
 def sql_surface(spark, sf_dir):
     """Ratio and decision as SQL functions over registered model tables."""
-    m = model(spark, sf_dir)
+    m = counts(spark, sf_dir)
     m.tri.createOrReplaceTempView("gs_tri")
     spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION gs_share(n1 BIGINT, n BIGINT) RETURNS DOUBLE RETURN try_divide(CAST(n1 AS DOUBLE), CAST(n AS DOUBLE))")
     spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION gs_decide(n1 BIGINT, n BIGINT, lo INT, hi INT) RETURNS INT RETURN CASE WHEN n1 * 1000 >= hi * n THEN 1 WHEN n1 * 1000 <= lo * n THEN 0 END")
